@@ -78,7 +78,7 @@ class CodePoints:
 
     def slices(self, start: np.ndarray, end: np.ndarray, salt: int = 0) -> np.ndarray:
         h = (self.sums[end] - self.sums[start]) * self.inverse[start]
-        return mix(h + np.uint64(salt) * MIX)
+        return mix(h + np.uint64(salt * int(MIX) % (1 << 64)))
 
 
 _kept: dict[int, np.ndarray] = {}
