@@ -32,7 +32,7 @@ from .common import checkpoint, ship, table
 LENGTH = 2048
 GROUP_PIECES = 20_000
 ROUNDS = 4
-CACHE = 300_000
+CACHE = 700_000
 RANKS = _tokenizer_assets.path("byte_bpe_50k.tiktoken")
 _encoders: dict[str, object] = {}
 
@@ -50,8 +50,6 @@ class Encoder:
 
     def ids(self, text: str) -> bytes:
         kept, out = self.kept, []
-        if len(kept) > CACHE:
-            kept.clear()
         first, *rest = text.split(" ")
         chunks = [first]
         for part in rest:
@@ -66,7 +64,7 @@ class Encoder:
             got = kept.get(c)
             if got is None:
                 got = array("I", self.encode(c)).tobytes()
-                if len(c) < 64:
+                if len(c) < 64 and len(kept) < CACHE:  # full: frequent chunks came early
                     kept[c] = got
             out.append(got)
         return b"".join(out)
