@@ -10,7 +10,8 @@ with equal sets form a class, and one member stands for it.
   passage that many documents share from filling the lists.
 * Stars: in each list the member with the least random rank is compared with all others. That joins a large group of
   near copies without its pairs. Then only lists that still hold several components give pairs, and only pairs
-  between different components.
+  between different components. Members of lists above 32 (a line that many documents share) meet again by an exact
+  bound: sets this similar must share one of their rarest shingles, as many as may differ and one more, and after the first shared one enough must be left in both.
 * Filter and proof: set sizes, then the similarity estimated from the union of both sketches (at least threshold
   minus 0.35; a miss is below 1e-10), then the exact similarity of the full sets, recomputed from the texts.
 
@@ -32,6 +33,7 @@ from .common import CodePoints, checkpoint, mix, ship, table
 from .components import components
 
 K, RUN, SMALL = 64, 3, 5
+LONG, STARS = 32, 1
 SLACK = 0.35
 _LOWER = {c: c + 32 for c in range(65, 91)}
 
@@ -124,16 +126,43 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80) -> DataF
     posted = checkpoint(posted)
     alike = lambda x, y: F.least(x, y) * 100 >= F.greatest(x, y) * percent
     pair = lambda x, y: (F.least(x, y).alias("a"), F.greatest(x, y).alias("b"))
-    stars = posted.where((F.col("rep") != F.col("pivot")) & alike(F.col("n"), F.col("pivot_n"))).select(*pair("rep", "pivot")).distinct()
+    stars = checkpoint(posted.where((F.col("rep") != F.col("pivot")) & alike(F.col("n"), F.col("pivot_n"))).select(*pair("rep", "pivot")).distinct())
     texts = docs.withColumnRenamed("doc_id", "rep")
     links = checkpoint(_links(stars, reps, texts, width, percent))
-    joined = checkpoint(components(links))
-    member = posted.where("size > 2").join(joined.withColumnRenamed("node", "rep"), "rep", "left").withColumn("component", F.coalesce("component", "rep"))
-    mixed = member.groupBy("key").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo != hi").select("key")
-    rest = member.join(mixed, "key").select("key", "rep", "n", "component", "pivot")
-    other = rest.select("key", F.col("rep").alias("rep2"), F.col("n").alias("n2"), F.col("component").alias("component2"))
-    across = rest.join(other, "key").where((F.col("rep") < F.col("rep2")) & (F.col("component") != F.col("component2")) & (F.col("rep") != F.col("pivot")) & (F.col("rep2") != F.col("pivot")) & alike(F.col("n"), F.col("n2")))
-    more = _links(across.select(*pair("rep", "rep2")).distinct(), reps, texts, width, percent)
+
+    def mixed_lists(joined: DataFrame) -> DataFrame:
+        """The rows of lists that hold several components."""
+        member = posted.where("size > 2").join(joined.withColumnRenamed("node", "rep"), "rep", "left").withColumn("component", F.coalesce("component", "rep"))
+        mixed = member.groupBy("key").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo != hi").select("key")
+        return checkpoint(member.join(mixed, "key").select("key", "rep", "n", "component", "size"))
+
+    rest = mixed_lists(checkpoint(components(links)))
+    for r in range(1, STARS):  # further stars around other members of the lists that are still mixed
+        best = F.min_by(F.struct("rep", "n", "component"), F.xxhash64("rep", F.pmod("key", F.lit(3)), F.lit(r))).alias("m")
+        spokes = rest.join(rest.groupBy("key").agg(best), "key").where((F.col("component") != F.col("m.component")) & alike(F.col("n"), F.col("m.n")))
+        fresh = spokes.select(*pair("rep", "m.rep")).distinct().join(stars, ["a", "b"], "left_anti")
+        fresh = checkpoint(fresh)
+        links, stars = checkpoint(links.union(_links(fresh, reps, texts, width, percent))), stars.union(fresh)
+        rest = mixed_lists(checkpoint(components(links)))
+
+    def across(lists: DataFrame) -> DataFrame:
+        """Pairs of different components in a list. `place`: the key's rank among the rarest of its set. What two sets
+        share from their first common key on is at most the shorter rest, which must reach the overlap needed."""
+        one = lists.select("key", "rep", "n", "component", "place")
+        other = one.select("key", *(F.col(c).alias(f"{c}2") for c in ("rep", "n", "component", "place")))
+        enough = (F.least(F.col("n") - F.col("place"), F.col("n2") - F.col("place2")) + 1) * (100 + percent) >= (F.col("n") + F.col("n2")) * percent
+        both = one.join(other, "key").where((F.col("rep") < F.col("rep2")) & (F.col("component") != F.col("component2")) & alike(F.col("n"), F.col("n2")) & enough)
+        return both.select(*pair("rep", "rep2"))
+
+    # long lists: their members meet again through the rarest shingles of their full sets, by the prefix bound
+    crowd = rest.where(F.col("size") > LONG).select("rep", "n", "component").distinct()
+    every = texts.join(crowd.select("rep"), "rep", "left_semi").mapInPandas(_full_sets(width), "rep bigint, full array<bigint>").select("rep", F.explode("full").alias("key"))
+    every = checkpoint(every)
+    common = every.groupBy("key").agg(F.count(F.lit(1)).alias("df"))
+    ranked = every.join(common, "key").withColumn("place", F.row_number().over(Window.partitionBy("rep").orderBy("df", "key")))
+    prefix = ranked.join(crowd, "rep").where((F.col("df") > 1) & (F.col("place") <= F.col("n") - F.ceil(F.col("n") * percent / 100) + 1))
+    candidates = across(rest.where(F.col("size") <= LONG).withColumn("place", F.lit(1))).union(across(prefix)).distinct().join(stars, ["a", "b"], "left_anti")
+    more = _links(candidates, reps, texts, width, percent)
     final = components(links.union(more))
     named = classes.join(final, F.col("node") == F.col("rep"), "left").select("h1", "h2", F.col("rep").alias("class_id"), F.coalesce("component", "rep").alias("component"))
     out = sketched.drop("sketch").join(named, ["h1", "h2"], "left")
