@@ -98,10 +98,11 @@ def with_neighbour(docs: DataFrame, rows: int = RANGE_ROWS) -> DataFrame:
 
     Only counts and one id per range go to the driver's plan; the ring closes at the ends.
     """
-    docs = docs.select(F.coalesce("doc_id", F.lit(-(1 << 63))).alias("_k"), "doc_id", F.coalesce("text", F.lit("")).alias("_text"))
-    low, high, n = docs.agg(F.min("_k"), F.max("_k"), F.count(F.lit(1))).first()
-    width = max(1, -(-((high or 0) - (low or 0) + 1) // max(1, -(-n // rows))))
-    docs = docs.withColumn("_range", F.floor((F.col("_k").cast("decimal(38,0)") - F.lit(low or 0)) / F.lit(width)).cast("long") if width > (1 << 40) else F.floor((F.col("_k") - F.lit(low or 0)) / F.lit(width)).cast("long"))
+    low, high, n = docs.agg(F.min("doc_id"), F.max("doc_id"), F.count(F.lit(1))).first()
+    low, high = (low or 0) - (low is None or low > -(1 << 62)), high or 0  # rows without an id sort just below the least
+    width = max(1, -(-(high - low + 1) // max(1, -(-n // rows))))
+    docs = docs.select(F.coalesce("doc_id", F.lit(low)).alias("_k"), "doc_id", F.coalesce("text", F.lit("")).alias("_text"))
+    docs = docs.withColumn("_range", F.floor((F.col("_k").cast("decimal(38,0)") - F.lit(low)) / F.lit(width)).cast("long") if high - low > (1 << 40) else F.floor((F.col("_k") - F.lit(low)) / F.lit(width)).cast("long"))
     ends = docs.groupBy("_range").agg(F.max("_k").alias("_k"))
     ring = Window.orderBy("_range")
     first = ends.agg(F.min("_range")).first()[0]
