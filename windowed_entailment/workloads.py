@@ -53,8 +53,8 @@ def mobility_background(spark: SparkSession, d: str) -> DataFrame:
 
 
 def order_stream(spark: SparkSession, d: str) -> DataFrame:
-    """order isIn customer, by day since 1992-01-01."""
-    o = table(spark, d, "orders").select("o_orderkey", "o_custkey", tick_of("o_orderdate", "DAY", "1992-01-01 00:00:00").alias("tick"))
+    """order isIn customer, by day since 1995-01-01."""
+    o = table(spark, d, "orders").select("o_orderkey", "o_custkey", tick_of("o_orderdate", "DAY", "1995-01-01 00:00:00").alias("tick"))
     return o.select(F.expr("concat('O', o_orderkey)").alias("s"), F.lit("isIn").alias("p"), F.expr("concat('C', o_custkey)").alias("o"), "tick")
 
 
