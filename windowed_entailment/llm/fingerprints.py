@@ -120,9 +120,11 @@ def fingerprint_documents(docs: DataFrame, rows: int = RANGE_ROWS) -> DataFrame:
     cut = F.floor(n / 3).cast("int")
     edited = F.concat(F.substr("_text", F.lit(1), n - cut), F.substr(F.coalesce("_next", F.lit("")), F.lit(1), cut))
     near = near.select("_range", "_row", "doc_id", "_guest", n.cast("long").alias("n_chars"), "_text", edited.alias("_edited"))
-    keys = ["_range", "_row", "doc_id", "_guest", "n_chars", "edited_sha256"]
-    wide = signatures(near.withColumn("edited_sha256", F.sha2("_edited", 256)), keys, ["_text", "_edited"])
-    follows = wide.withColumn("next", F.lag("sig0").over(Window.partitionBy("_range").orderBy("_row"))).where("not _guest")
+    keys = ["_range", "_row"]  # narrow keys: a row per term carries two numbers, the digests join afterwards
+    wide = signatures(near.select(*keys, "_text", "_edited"), keys, ["_text", "_edited"])
+    wide = wide.withColumn("next", F.lag("sig0").over(Window.partitionBy("_range").orderBy("_row")))
+    told = near.where("not _guest").select(*keys, "doc_id", "n_chars", F.sha2("_edited", 256).alias("edited_sha256"))
+    follows = told.join(wide, keys)
     return follows.select(
         "doc_id", "n_chars", "edited_sha256", digits(F.col("sig0")).alias("fingerprint"), digits(F.col("sig1")).alias("edited_fingerprint"), likeness(F.col("sig0"), F.col("sig1")).alias("near_edited"), likeness(F.col("sig0"), F.col("next")).alias("near_next")
     )
