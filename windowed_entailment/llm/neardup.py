@@ -8,8 +8,9 @@ with equal sets form a class, and one member stands for it.
   miss all runs of three with probability about 1e-10 at s = 0.8 (sets of up to 64 shingles are compared whole; a
   counting argument rules misses out for sets of up to 25). Runs, unlike single values, keep a
   passage that many documents share from filling the lists.
-* Stars: in each list the member with the least random rank is compared with all others. That joins a large group of
-  near copies without its pairs. Then only lists that still hold several components give pairs, and only pairs
+* Stars: in each list the most central member, the one whose keys stand in the longest lists, is compared with all
+  others. An original is closer to its copies than they are to each other, so a large group of near copies is joined
+  without its pairs. Then only lists that still hold several components give pairs, and only pairs
   between different components. Members of lists above 32 (a line that many documents share) meet again by an exact
   bound: sets this similar must share one of their rarest shingles, as many as may differ and one more, and after the first shared one enough must be left in both.
 * Filter and proof: set sizes, then the similarity estimated from the union of both sketches (at least threshold
@@ -119,10 +120,11 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80) -> DataF
     key = lambda r: F.transform(F.sequence(F.lit(1), F.greatest(F.lit(1), F.size("sketch") - (r - 1))), lambda i: F.xxhash64(F.slice("sketch", i, F.lit(r))))
     keys = F.when(F.col("n") <= SMALL, F.array_distinct(key(RUN - 1))).otherwise(key(RUN))
     listed = reps.select("rep", "n", F.explode(keys).alias("key"))
-    rank = F.xxhash64("rep", F.pmod("key", F.lit(3)))
     by_key = Window.partitionBy("key")
-    first = by_key.orderBy(rank, "rep")
-    posted = listed.select("rep", "n", "key", F.count(F.lit(1)).over(by_key).alias("size"), F.first("rep").over(first).alias("pivot"), F.first("n").over(first).alias("pivot_n")).where("size > 1")
+    sized = checkpoint(listed.select("rep", "n", "key", F.count(F.lit(1)).over(by_key).alias("size")).where("size > 1"))
+    central = sized.groupBy("rep").agg((F.sum(F.log("size")) / F.greatest(F.lit(1), F.least(F.max("n"), F.lit(K)) - (RUN - 1))).alias("score"))
+    first = by_key.orderBy(F.desc("score"), F.xxhash64("rep"), "rep")
+    posted = sized.join(central, "rep").select("rep", "n", "key", "size", F.first("rep").over(first).alias("pivot"), F.first("n").over(first).alias("pivot_n"))
     posted = checkpoint(posted)
     alike = lambda x, y: F.least(x, y) * 100 >= F.greatest(x, y) * percent
     pair = lambda x, y: (F.least(x, y).alias("a"), F.greatest(x, y).alias("b"))
