@@ -134,6 +134,23 @@ def test_near_duplicates_against_brute_force(spark):
     assert got == {i: find(i) for i in range(len(texts))}
 
 
+def test_short_near_duplicates_against_brute_force(spark):
+    """The pipeline's setting; a text and the same text with one word more differ by one short shingle set each."""
+    rng = random.Random(7)
+    texts = []
+    for n in range(5, 15):
+        for _ in range(6):
+            base = [f"s{rng.randrange(10 ** 6)}" for _ in range(n)]
+            more = [f"s{rng.randrange(10 ** 6)}" for _ in range(2)]
+            texts += [" ".join(base), " ".join([*base, more[0]]) if rng.random() < 0.5 else " ".join([more[1], *base])]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string")
+    got = {r.doc_id: r.component_id for r in neardup.near_duplicates(df, 5, 80).collect()}
+    sets = [{tuple(v[i : i + 5]) for i in range(len(v) - 4)} for v in (t.split() for t in texts)]
+    # texts of different pairs share no word, so a link can only join the two of a pair
+    want = {i: i - 1 if i % 2 and 100 * len(sets[i] & sets[i - 1]) >= 80 * len(sets[i] | sets[i - 1]) else i for i in range(len(texts))}
+    assert got == want and sum(i != c and len(sets[c]) == 5 for i, c in want.items()) == 6
+
+
 def test_shards_fit(docs, empty, spark):
     rows = sharding.shard(docs, limit=2000).collect()
     assert len(rows) == len(EDGE) and sum(r.shard_oversize for r in rows) == 1

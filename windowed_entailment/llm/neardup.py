@@ -3,10 +3,12 @@
 A document's set is its distinct runs of `width` words (64-bit hashes); its sketch the 64 least of them. Documents
 with equal sets form a class, and one member stands for it.
 
-* Inverted lists: every run of three neighbouring values of a sketch is a key (runs of two for sets of up to five).
+* Inverted lists: every run of three neighbouring values of a sketch is a key; sets of up to five have runs of two
+  instead, and every larger size that can reach the threshold with one of them (six at 80 %) has both.
   Two sets with similarity s agree on each of the at least 64 least values of their union with probability s, and
-  miss all runs of three with probability about 1e-10 at s = 0.8 (sets of up to 64 shingles are compared whole; a
-  counting argument rules misses out for sets of up to 25). Runs, unlike single values, keep a
+  miss all runs of three with probability about 1e-10 at s = 0.8. Sets of up to 64 shingles are compared whole: d
+  shingles that differ cut the shared ones into at most d + 1 stretches, so at s >= 0.8 five or more shared ones leave
+  a stretch of three, and four leave one of two. Runs, unlike single values, keep a
   passage that many documents share from filling the lists.
 * Stars: in each list the most central member, the one whose keys stand in the longest lists, is compared with all
   others. An original is closer to its copies than they are to each other, so a large group of near copies is joined
@@ -118,7 +120,8 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80) -> DataF
     classes = sketched.where("n_shingles > 0").groupBy("h1", "h2").agg(F.min("doc_id").alias("rep")).where("rep is not null")
     reps = sketched.join(classes, ["h1", "h2"]).where("doc_id = rep").dropDuplicates(["rep"]).select("rep", F.col("n_shingles").alias("n"), "sketch")
     key = lambda r: F.transform(F.sequence(F.lit(1), F.greatest(F.lit(1), F.size("sketch") - (r - 1))), lambda i: F.xxhash64(F.slice("sketch", i, F.lit(r))))
-    keys = F.when(F.col("n") <= SMALL, F.array_distinct(key(RUN - 1))).otherwise(key(RUN))
+    short = F.col("n") * percent <= SMALL * 100  # a partner may have as few as SMALL
+    keys = F.when(F.col("n") <= SMALL, F.array_distinct(key(RUN - 1))).when(short, F.array_union(key(RUN - 1), key(RUN))).otherwise(key(RUN))
     listed = reps.select("rep", "n", F.explode(keys).alias("key"))
     by_key = Window.partitionBy("key")
     sized = checkpoint(listed.select("rep", "n", "key", F.count(F.lit(1)).over(by_key).alias("size")).where("size > 1"))
