@@ -110,6 +110,32 @@ def instances(spark: SparkSession, d: str) -> DataFrame:
     )
 
 
+def whole_ontology(spark: SparkSession, d: str) -> DataFrame:
+    """The ontology and the classes of documents: by language, by source, reviewed ones."""
+    docs = table(spark, d, "documents")
+    fixed = spark.createDataFrame([("GoodQuality", "subClassOf", "Reviewed"), ("Toxic", "subClassOf", "Reviewed"), ("hasPart", "type", "ContainerMembershipProperty")], "s string, p string, o string")
+    return _union(
+        ontology(spark, d),
+        fixed,
+        to_triples(docs.select("lang").distinct(), "concat('LG_', replace(lang, ' ', '_'))", "subClassOf", "'Document'"),
+        to_triples(docs.select("source").distinct(), "concat('SRC_', replace(source, ' ', '_'))", "subClassOf", "'Document'"),
+    )
+
+
+def whole_instances(spark: SparkSession, d: str) -> DataFrame:
+    """The instances, the statements of order lines, and typed documents."""
+    line, docs, labels = table(spark, d, "lineitem"), table(spark, d, "documents"), table(spark, d, "labels")
+    return _union(
+        instances(spark, d),
+        to_triples(line.select("l_orderkey", "l_partkey").distinct(), "concat('O', l_orderkey)", "hasItem", "concat('P', l_partkey)"),
+        to_triples(line.select("l_partkey", "l_suppkey").distinct(), "concat('P', l_partkey)", "suppliedBy", "concat('SU', l_suppkey)"),
+        to_triples(docs, "concat('D', doc_id)", "type", "concat('LG_', replace(lang, ' ', '_'))"),
+        to_triples(docs, "concat('D', doc_id)", "type", "concat('SRC_', replace(source, ' ', '_'))"),
+        to_triples(labels.where("quality = 1"), "concat('D', doc_id)", "type", "'GoodQuality'"),
+        to_triples(labels.where("toxic = 1"), "concat('D', doc_id)", "type", "'Toxic'"),
+    )
+
+
 TIMELINE = [("A", "isIn", "B", 1), ("B", "isIn", "C", 2), ("C", "isIn", "D", 3), ("A", "isIn", "E", 4), ("E", "isIn", "D", 4)]
 
 
