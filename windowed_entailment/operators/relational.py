@@ -186,13 +186,22 @@ def op_join_range(spark, d):
     return e.join(i, "b").where(F.col("tick").between(F.col("lo"), F.col("hi"))).select("event_id", "n_nationkey")
 
 
-@op(f"WITH {EV}, c AS (SELECT DISTINCT user_id, k, tick AS lo, tick + 10 AS hi FROM ev WHERE tick < 60) SELECT a.user_id, a.k AS k1, b.k AS k2, greatest(a.lo, b.lo) AS lo, least(a.hi, b.hi) AS hi FROM c a JOIN c b ON a.user_id = b.user_id AND a.k < b.k AND a.lo <= b.hi AND b.lo <= a.hi")
-def op_join_interval(spark, d):
-    c = ev(spark, d).where("tick < 60").select("user_id", "k", F.col("tick").alias("lo"), (F.col("tick") + 10).alias("hi")).distinct()
+def _overlaps(events):
+    c = events.select("user_id", "k", F.col("tick").alias("lo"), (F.col("tick") + 10).alias("hi")).distinct()
     b = c.select("user_id", F.col("k").alias("k2"), F.col("lo").alias("lo2"), F.col("hi").alias("hi2"))
     return c.join(b, "user_id").where("k < k2 and lo <= hi2 and lo2 <= hi").select("user_id", F.col("k").alias("k1"), "k2", F.greatest("lo", "lo2").alias("lo"), F.least("hi", "hi2").alias("hi"))
 
 
+@op(f"WITH {EV}, c AS (SELECT DISTINCT user_id, k, tick AS lo, tick + 10 AS hi FROM ev WHERE tick < 60) SELECT a.user_id, a.k AS k1, b.k AS k2, greatest(a.lo, b.lo) AS lo, least(a.hi, b.hi) AS hi FROM c a JOIN c b ON a.user_id = b.user_id AND a.k < b.k AND a.lo <= b.hi AND b.lo <= a.hi")
+def op_join_interval(spark, d):
+    return _overlaps(ev(spark, d).where("tick < 60"))
+
+
+@op(f"WITH {EV}, c AS (SELECT DISTINCT user_id, k, tick AS lo, tick + 10 AS hi FROM ev) SELECT a.user_id, a.k AS k1, b.k AS k2, greatest(a.lo, b.lo) AS lo, least(a.hi, b.hi) AS hi FROM c a JOIN c b ON a.user_id = b.user_id AND a.k < b.k AND a.lo <= b.hi AND b.lo <= a.hi")
+def op_join_interval_whole(spark, d):
+    return _overlaps(ev(spark, d))
+
+
 @op(f"WITH {EV}, t AS (SELECT DISTINCT user_id, n AS at FROM ev, (VALUES (100), (300), (500)) v(n)) SELECT t.user_id, t.at, (SELECT max(event_id) FROM ev WHERE ev.user_id = t.user_id AND ev.tick <= t.at) AS event_id FROM t")
 def op_join_asof(spark, d):
     """As-of join: probes and rows in one ordered stream, the last row before each probe carried forward."""
@@ -312,9 +321,13 @@ def op_win_row_number(spark, d):
 _CROWD = f"WITH {EV}, c AS (SELECT k, tick, count(*) AS n FROM ev WHERE tick < 48 GROUP BY 1, 2) "
 
 
-def _ranked(function):
+_WHOLE_CROWD = f"WITH {EV}, c AS (SELECT k, tick, count(*) AS n FROM ev GROUP BY 1, 2) "
+
+
+def _ranked(function, whole=False):
     def run(spark, d):
-        c = ev(spark, d).where("tick < 48").groupBy("k", "tick").agg(F.count(F.lit(1)).alias("n"))
+        e = ev(spark, d) if whole else ev(spark, d).where("tick < 48")
+        c = e.groupBy("k", "tick").agg(F.count(F.lit(1)).alias("n"))
         by = Window.partitionBy("tick").orderBy(F.desc("n"), "k") if function == "ntile" else Window.partitionBy("tick").orderBy(F.desc("n"))
         r = {"rank": F.rank, "dense_rank": F.dense_rank, "ntile": lambda: F.ntile(4), "percent_rank": F.percent_rank}[function]().over(by)
         return c.select("k", "tick", (F.round(r * 10000).cast("long") if function == "percent_rank" else r.cast("long")).alias("r"))
@@ -324,6 +337,7 @@ def _ranked(function):
 
 for _f, _sql in (("rank", "rank() OVER (PARTITION BY tick ORDER BY n DESC)"), ("dense_rank", "dense_rank() OVER (PARTITION BY tick ORDER BY n DESC)"), ("ntile", "ntile(4) OVER (PARTITION BY tick ORDER BY n DESC, k)"), ("percent_rank", "round(10000 * percent_rank() OVER (PARTITION BY tick ORDER BY n DESC))")):
     QUERIES[f"op_win_{_f}"], SQL[f"op_win_{_f}"] = _ranked(_f), f"{_CROWD} SELECT k, tick, ({_sql})::BIGINT AS r FROM c"
+    QUERIES[f"op_win_{_f}_whole"], SQL[f"op_win_{_f}_whole"] = _ranked(_f, whole=True), f"{_WHOLE_CROWD} SELECT k, tick, ({_sql})::BIGINT AS r FROM c"
 
 
 def _by_user():
@@ -605,6 +619,13 @@ def udtf_window_ticks(spark, d):
     return spark.sql("SELECT event_id, live FROM early, LATERAL live_ticks(early.tick, 2)")
 
 
+@op(f"WITH {EV} SELECT event_id, tick + i AS live FROM ev, range(0, 3) t(i)")
+def udtf_window_ticks_whole(spark, d):
+    fn.register(spark)
+    ev(spark, d).select("event_id", F.col("tick").cast("int").alias("tick")).createOrReplaceTempView("every_event")
+    return spark.sql("SELECT event_id, live FROM every_event, LATERAL live_ticks(every_event.tick, 2)")
+
+
 @op(f"WITH RECURSIVE base AS (SELECT conv_id, 'T' || turn AS s, 'T' || (turn - 1) AS o FROM conversations WHERE turn > 0), c AS (SELECT conv_id, s, o FROM base UNION SELECT c.conv_id, c.s, b.o FROM c JOIN base b ON c.conv_id = b.conv_id AND c.o = b.s) SELECT conv_id, s, o FROM c")
 def udf_small_closure(spark, d):
     c = table(spark, d, "conversations").where("turn > 0").select("conv_id", F.concat(F.lit("T"), "turn").alias("s"), F.concat(F.lit("T"), F.col("turn") - 1).alias("o"))
