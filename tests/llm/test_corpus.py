@@ -151,6 +151,39 @@ def test_short_near_duplicates_against_brute_force(spark):
     assert got == want and sum(i != c and len(sets[c]) == 5 for i, c in want.items()) == 6
 
 
+def test_near_duplicate_stage_against_brute_force(spark):
+    """Repeated rows, rows that share an id or have none, and more than 32 documents with one line in common."""
+    rng = random.Random(9)
+    word = lambda: f"v{rng.randrange(10 ** 6)}"
+    line = [word() for _ in range(30)]
+    rows = [(1, "p q r s t u v"), (1, "k l m n o p q"), (None, "only one without an id here"), (None, "only one without an id here"), (None, "p q r s t u v"), (2, None), (3, "")]
+    for i in range(10, 60):
+        rows.append((i, " ".join([*line, *(word() for _ in range(rng.randrange(4, 30)))])))
+    for i in range(60, 70):  # a near copy of an earlier one, one word more
+        rows.append((i, f"{rows[i - 53][1]} {word()}"))
+    rows += rows[7:] * 3
+    df = spark.createDataFrame([(*r, "en") for r in rows], SCHEMA)
+    got = sorted(((r.doc_id, r.text) for r in neardup.keep_one_of_each(spark, df, "").collect()), key=str)
+    sets = {}
+    for r in set(rows):
+        v = (r[1] or "").split()
+        sets[r] = {tuple(v[i : i + 5]) for i in range(len(v) - 4)} if len(v) >= 5 else {tuple(v)} - {()}
+    group = {r: r for r in sets}
+
+    def find(x):
+        while group[x] != x:
+            x = group[x]
+        return x
+
+    order = lambda r: (r[0] is None, r[0] or 0, str(r[1]))
+    for a in sets:
+        for b in sets:
+            if a != b and sets[a] and 100 * len(sets[a] & sets[b]) >= 80 * len(sets[a] | sets[b]):
+                x, y = sorted((find(a), find(b)), key=order)
+                group[y] = x
+    assert got == sorted({find(r) for r in sets}, key=str)
+
+
 def test_shards_fit(docs, empty, spark):
     rows = sharding.shard(docs, limit=2000).collect()
     assert len(rows) == len(EDGE) and sum(r.shard_oversize for r in rows) == 1

@@ -159,9 +159,10 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80) -> DataF
         both = one.join(other, "key").where((F.col("rep") < F.col("rep2")) & (F.col("component") != F.col("component2")) & alike(F.col("n"), F.col("n2")) & enough)
         return both.select(*pair("rep", "rep2"))
 
-    # long lists: their members meet again through the rarest shingles of their full sets, by the prefix bound
+    # long lists: their members meet again through the rarest shingles of their full sets, by the prefix bound;
+    # one row per member, or each copy of a row would count its shingles again
     crowd = rest.where(F.col("size") > LONG).select("rep", "n", "component").distinct()
-    every = texts.join(crowd.select("rep"), "rep", "left_semi").mapInPandas(_full_sets(width), "rep bigint, full array<bigint>").select("rep", F.explode("full").alias("key"))
+    every = texts.join(crowd.select("rep"), "rep", "left_semi").dropDuplicates(["rep"]).mapInPandas(_full_sets(width), "rep bigint, full array<bigint>").select("rep", F.explode("full").alias("key"))
     every = checkpoint(every)
     common = every.groupBy("key").agg(F.count(F.lit(1)).alias("df"))
     ranked = every.join(common, "key").withColumn("place", F.row_number().over(Window.partitionBy("rep").orderBy("df", "key")))
@@ -181,9 +182,14 @@ def op6_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def keep_one_of_each(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of near duplicates (five words, similarity 0.8), columns unchanged."""
-    kept = near_duplicates(docs).where("kept").select("doc_id").distinct()
-    return docs.join(kept, "doc_id", "left_semi").dropDuplicates(["doc_id"]).select(*docs.columns)
+    """One document of each group of near duplicates (five words, similarity 0.8), columns unchanged: the one of least
+    doc_id, one without only where no other has one. Rows are told apart by id and text, so rows that share an id, or
+    have none, stay if their texts differ."""
+    own = docs.withColumn("_row", F.xxhash64("doc_id", "text"))
+    found = near_duplicates(own.select(F.col("_row").alias("doc_id"), "text")).select(F.col("doc_id").alias("_row"), "component_id")
+    named = found.join(own.select("_row", "doc_id"), "_row")
+    best = named.groupBy("component_id").agg(F.min(F.struct(F.col("doc_id").isNull().alias("no_id"), "doc_id", "_row")).alias("best")).select("best._row")
+    return own.join(best, "_row", "left_semi").dropDuplicates(["_row"]).select(*docs.columns)
 
 
 def op6_sql(width: int = 3, percent: int = 85) -> str:
