@@ -1,12 +1,12 @@
-"""HTML extraction with a host suffix array (operator 9).
+"""HTML extraction with a count of repeated token runs per host (operator 9).
 
 A tolerant tokenizer turns a page into blocks and tells each block's place: `drop` (inside elements, or
 classes and roles, that mark menus, headers, footers, sidebars, notices, adverts, forms, comments, scripts or styles),
 `article` (inside article or main elements) or `open` (undecided). A page with an article keeps its article blocks.
 On other pages the open blocks decide by repetition on their host:
 
-* the open blocks of each page form a token stream; every suffix, cut after `depth` tokens, is a row (host, prefix,
-  page, place): the host's suffix array, dealt by host and prefix instead of held in one list;
+* the open blocks of each page form a token stream; each run of `depth` tokens is a row (host, prefix,
+  page, place). Nothing is sorted, and the runs stand in for a suffix array;
 * a prefix that at least two pages with different addresses share is a repeated substring of at least `depth` tokens; its
   places are covered. A count of least and greatest page per prefix finds them with one aggregate that combines before
   the shuffle, so a menu that stands on a third of all pages is one row per task;
