@@ -17,7 +17,7 @@ STAGES = [
     ("packing", pack_stage),
 ]
 
-# The classifiers are trained models, which SQL cannot express; tests compare the stages with brute force.
+# The classifiers are trained models, which SQL cannot express; a test compares the near-duplicate stage with brute force.
 ORACLE_SQL = None
 
 
