@@ -18,9 +18,14 @@ with equal sets form a class, and one member stands for it.
 * Filter and proof: set sizes, then the similarity estimated from the union of both sketches (at least threshold
   minus 0.35; a miss is below 1e-10), then the exact similarity of the full sets, recomputed from the texts.
 
+Hot keys (a line in a tenth of the corpus, the centre of a huge star, a class with a third of all rows) are salted wherever
+rows meet them; sizes and pivots of lists are aggregates that combine before the shuffle. Tables between phases are
+compressed files that go as soon as no later phase reads them.
+
 Edge cases: a null or empty text, or one without words, has an empty set, no link and itself as component; shorter
-texts than `width` words are one shingle; repeated rows fall into one class; a row without doc_id takes
-its class's component and is never kept; further columns are ignored; an empty table gives no rows.
+texts than `width` words are one shingle; repeated rows fall into one class; rows without doc_id, or with the id of another
+row, are documents of their own, a component is named by its least id (null if none has one); further columns are
+ignored; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -28,31 +33,24 @@ from __future__ import annotations
 
 
 import numpy as np
-import pandas as pd
-from pyspark.sql import DataFrame, SparkSession, Window
+import pyarrow as pa
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import CodePoints, checkpoint, mix, ship, table
+from .common import CodePoints, Scratch, attach, checkpoint, heavy_keys, mix, per_text, row, runs, table
 from .components import components
 
 K, RUN, SMALL = 64, 3, 5
-LONG, STARS = 32, 1
+LONG = 32
 SLACK = 0.35
+BROADCAST_ROWS = 300_000
 _LOWER = {c: c + 32 for c in range(65, 91)}
 
 
-def shingle_sets(texts: list[str | None], width: int) -> list[np.ndarray]:
+def shingle_sets(texts: list[str], width: int) -> list[np.ndarray]:
     """Sorted distinct shingle hashes of each text, as UINT64."""
-    texts = [(t or "").translate(_LOWER) for t in texts]
-    out: list[np.ndarray] = []
-    at, total = 0, 0
-    for i, t in enumerate([*texts, None]):
-        if t is None or total and total + len(t) > 400_000:
-            if at < i:
-                out += _sets(texts[at:i], width)
-            at, total = i, 0
-        total += len(t or "") + 1
-    return out
+    texts = [t.translate(_LOWER) for t in texts]
+    return [s for a, b in runs(texts) for s in _sets(texts[a:b], width)]
 
 
 def _sets(texts: list[str], width: int) -> list[np.ndarray]:
@@ -76,104 +74,163 @@ def _sets(texts: list[str], width: int) -> list[np.ndarray]:
     return out
 
 
-def _sketches(width: int):
-    def run(batches):
-        for pdf in batches:
-            sets = shingle_sets([t if isinstance(t, str) else None for t in pdf["text"]], width)
-            one = [int((mix(s) if len(s) else s).sum(dtype=np.uint64)) for s in sets]
-            two = [int((mix(s + np.uint64(0x5BD1E995)) if len(s) else s).sum(dtype=np.uint64)) for s in sets]
-            as_long = lambda x: np.array(x, np.uint64).view(np.int64)
-            yield pd.DataFrame({"doc_id": pdf["doc_id"], "n_shingles": np.array([len(s) for s in sets], np.int64), "h1": as_long(one), "h2": as_long(two), "sketch": [(s[:K] ^ np.uint64(1 << 63)).view(np.int64) for s in sets]})
-
-    return run
+def _as_lists(arrays: list[np.ndarray]) -> pa.Array:
+    """ARRAY<BIGINT>; the sign bit is turned so that signed order is hash order."""
+    ends = np.cumsum([0, *map(len, arrays)])
+    flat = (np.concatenate(arrays) if arrays else np.zeros(0, np.uint64)) ^ np.uint64(1 << 63)
+    return pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(flat.view(np.int64)))
 
 
-def _full_sets(width: int):
-    def run(batches):
-        for pdf in batches:
-            sets = shingle_sets([t if isinstance(t, str) else None for t in pdf["text"]], width)
-            yield pd.DataFrame({"rep": pdf["rep"], "full": [(s ^ np.uint64(1 << 63)).view(np.int64) for s in sets]})
+def _sketches(width: int):
+    def run(texts):
+        sets = shingle_sets(texts, width)
+        digest = lambda salt: np.array([int(mix(s + np.uint64(salt)).sum(dtype=np.uint64)) if len(s) else 0 for s in sets], np.uint64).view(np.int64)
+        return [[len(s) for s in sets], digest(0), digest(0x5BD1E995), _as_lists([s[:K] for s in sets])]
 
     return run
 
 
-def _links(pairs: DataFrame, reps: DataFrame, texts: DataFrame, width: int, percent: int) -> DataFrame:
-    """(u, v) of the candidate pairs (a, b) that pass the estimate and the exact test."""
-    s = lambda x: reps.select(F.col("rep").alias(x), F.col("sketch").alias(f"s{x}"))
-    both = pairs.join(s("a"), "a").join(s("b"), "b")
-    union = F.slice(F.array_sort(F.array_union("sa", "sb")), 1, K)
-    estimate = F.size(F.array_intersect(union, F.array_intersect("sa", "sb"))) / F.size(union)
-    near = checkpoint(both.where(estimate >= percent / 100 - SLACK).select("a", "b"))
-    wanted = near.select(F.col("a").alias("rep")).union(near.select("b")).distinct()
-    full = texts.join(wanted, "rep").mapInPandas(_full_sets(width), "rep bigint, full array<bigint>")
-    full = checkpoint(full)
-    f = lambda x: full.select(F.col("rep").alias(x), F.col("full").alias(f"f{x}"))
-    tested = near.join(f("a"), "a").join(f("b"), "b").withColumn("i", F.size(F.array_intersect("fa", "fb")))
-    return tested.where(F.col("i") * 100 >= percent * (F.size("fa") + F.size("fb") - F.col("i"))).select(F.col("a").alias("u"), F.col("b").alias("v"))
+def _alike(x: Column, y: Column, percent: int) -> Column:
+    return F.least(x, y) * 100 >= F.greatest(x, y) * percent
+
+
+class _Texts:
+    """Full sets of representatives, read from the texts when they are needed and kept for the next phase."""
+
+    def __init__(self, docs: DataFrame, reps: DataFrame, width: int, scratch: Scratch):
+        self.docs, self.reps, self.width, self.scratch = docs, reps, width, scratch
+        self.full: DataFrame | None = None
+
+    def sets(self, wanted: DataFrame) -> DataFrame:
+        """rep, full for at least the wanted ones (rep)."""
+        new = wanted if self.full is None else wanted.join(self.full.select("rep"), "rep", "left_anti")
+        keys = checkpoint(self.reps.select("rep", F.col("doc_id").alias("_d"), F.col("hash").alias("_h")).join(new, "rep", "left_semi"))
+        few = F.broadcast(keys) if keys.count() <= BROADCAST_ROWS else keys
+        found = self.docs.join(few, F.col("doc_id").eqNullSafe(F.col("_d")) & (F.col("hash") == F.col("_h"))).select("rep", "text").dropDuplicates(["rep"])
+        width = self.width
+        made = self.scratch.store(per_text(found, lambda texts: [_as_lists(shingle_sets(texts, width))], "full array<bigint>"))
+        self.full = made if self.full is None else self.full.unionByName(made)
+        return self.full
+
+
+def _links(pairs: DataFrame, texts: _Texts, percent: int) -> DataFrame:
+    """(u, v) of the candidate pairs (a, b) that pass the estimate and the exact test; stored."""
+    scratch = texts.scratch
+    some = scratch.store(texts.reps.select("rep", "sketch").join(pairs.select(F.col("a").alias("rep")).union(pairs.select("b")).distinct(), "rep", "left_semi"))
+    named = lambda df, x, c: df.select(F.col("rep").alias(x), F.col(c).alias(f"{c}_{x}"))
+    both = attach(attach(pairs, ["a"], "b", named(some, "a", "sketch"), heavy_keys(pairs, ["a"])), ["b"], "a", named(some, "b", "sketch"), heavy_keys(pairs, ["b"]))
+    union = F.slice(F.array_sort(F.array_union("sketch_a", "sketch_b")), 1, K)
+    estimate = F.size(F.array_intersect(union, F.array_intersect("sketch_a", "sketch_b"))) / F.size(union)
+    near = scratch.store(both.where(estimate >= percent / 100 - SLACK).select("a", "b"))
+    scratch.drop(some)
+    full = texts.sets(near.select(F.col("a").alias("rep")).union(near.select("b")).distinct())
+    tested = attach(attach(near, ["a"], "b", named(full, "a", "full"), heavy_keys(near, ["a"])), ["b"], "a", named(full, "b", "full"), heavy_keys(near, ["b"]))
+    tested = tested.withColumn("i", F.size(F.array_intersect("full_a", "full_b")))
+    out = scratch.store(tested.where(F.col("i") * 100 >= percent * (F.size("full_a") + F.size("full_b") - F.col("i"))).select(F.col("a").alias("u"), F.col("b").alias("v")))
+    scratch.drop(near)
+    return out
 
 
-def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80) -> DataFrame:
-    """doc_id, n_shingles, component_id, kept, class_id; links at 100 * intersection >= percent * union."""
-    ship(docs.sparkSession)
-    docs = docs.select("doc_id", "text")
-    sketched = checkpoint(docs.mapInPandas(_sketches(width), "doc_id bigint, n_shingles bigint, h1 bigint, h2 bigint, sketch array<bigint>"))
-    classes = sketched.where("n_shingles > 0").groupBy("h1", "h2").agg(F.min("doc_id").alias("rep")).where("rep is not null")
-    reps = sketched.join(classes, ["h1", "h2"]).where("doc_id = rep").dropDuplicates(["rep"]).select("rep", F.col("n_shingles").alias("n"), "sketch")
+def _posted(reps: DataFrame, percent: int, scratch: Scratch) -> tuple[DataFrame, DataFrame]:
+    """The inverted lists with at least two members (rep, n, key, size), and their hot keys."""
     key = lambda r: F.transform(F.sequence(F.lit(1), F.greatest(F.lit(1), F.size("sketch") - (r - 1))), lambda i: F.xxhash64(F.slice("sketch", i, F.lit(r))))
     short = F.col("n") * percent <= SMALL * 100  # a partner may have as few as SMALL
     keys = F.when(F.col("n") <= SMALL, F.array_distinct(key(RUN - 1))).when(short, F.array_union(key(RUN - 1), key(RUN))).otherwise(key(RUN))
     listed = reps.select("rep", "n", F.explode(keys).alias("key"))
-    by_key = Window.partitionBy("key")
-    sized = checkpoint(listed.select("rep", "n", "key", F.count(F.lit(1)).over(by_key).alias("size")).where("size > 1"))
-    central = sized.groupBy("rep").agg((F.sum(F.log("size")) / F.greatest(F.lit(1), F.least(F.max("n"), F.lit(K)) - (RUN - 1))).alias("score"))
-    first = by_key.orderBy(F.desc("score"), F.xxhash64("rep"), "rep")
-    posted = sized.join(central, "rep").select("rep", "n", "key", "size", F.first("rep").over(first).alias("pivot"), F.first("n").over(first).alias("pivot_n"))
-    posted = checkpoint(posted)
-    alike = lambda x, y: F.least(x, y) * 100 >= F.greatest(x, y) * percent
-    pair = lambda x, y: (F.least(x, y).alias("a"), F.greatest(x, y).alias("b"))
-    stars = checkpoint(posted.where((F.col("rep") != F.col("pivot")) & alike(F.col("n"), F.col("pivot_n"))).select(*pair("rep", "pivot")).distinct())
-    texts = docs.withColumnRenamed("doc_id", "rep")
-    links = checkpoint(_links(stars, reps, texts, width, percent))
-
-    def mixed_lists(joined: DataFrame) -> DataFrame:
-        """The rows of lists that hold several components."""
-        member = posted.where("size > 2").join(joined.withColumnRenamed("node", "rep"), "rep", "left").withColumn("component", F.coalesce("component", "rep"))
-        mixed = member.groupBy("key").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo != hi").select("key")
-        return checkpoint(member.join(mixed, "key").select("key", "rep", "n", "component", "size"))
-
-    rest = mixed_lists(checkpoint(components(links)))
-    for r in range(1, STARS):  # further stars around other members of the lists that are still mixed
-        best = F.min_by(F.struct("rep", "n", "component"), F.xxhash64("rep", F.pmod("key", F.lit(3)), F.lit(r))).alias("m")
-        spokes = rest.join(rest.groupBy("key").agg(best), "key").where((F.col("component") != F.col("m.component")) & alike(F.col("n"), F.col("m.n")))
-        fresh = spokes.select(*pair("rep", "m.rep")).distinct().join(stars, ["a", "b"], "left_anti")
-        fresh = checkpoint(fresh)
-        links, stars = checkpoint(links.union(_links(fresh, reps, texts, width, percent))), stars.union(fresh)
-        rest = mixed_lists(checkpoint(components(links)))
-
-    def across(lists: DataFrame) -> DataFrame:
-        """Pairs of different components in a list. `place`: the key's rank among the rarest of its set. What two sets
-        share from their first common key on is at most the shorter rest, which must reach the overlap needed."""
-        one = lists.select("key", "rep", "n", "component", "place")
-        other = one.select("key", *(F.col(c).alias(f"{c}2") for c in ("rep", "n", "component", "place")))
-        enough = (F.least(F.col("n") - F.col("place"), F.col("n2") - F.col("place2")) + 1) * (100 + percent) >= (F.col("n") + F.col("n2")) * percent
-        both = one.join(other, "key").where((F.col("rep") < F.col("rep2")) & (F.col("component") != F.col("component2")) & alike(F.col("n"), F.col("n2")) & enough)
-        return both.select(*pair("rep", "rep2"))
-
-    # long lists: their members meet again through the rarest shingles of their full sets, by the prefix bound;
-    # one row per member, or each copy of a row would count its shingles again
-    crowd = rest.where(F.col("size") > LONG).select("rep", "n", "component").distinct()
-    every = texts.join(crowd.select("rep"), "rep", "left_semi").dropDuplicates(["rep"]).mapInPandas(_full_sets(width), "rep bigint, full array<bigint>").select("rep", F.explode("full").alias("key"))
-    every = checkpoint(every)
-    common = every.groupBy("key").agg(F.count(F.lit(1)).alias("df"))
-    ranked = every.join(common, "key").withColumn("place", F.row_number().over(Window.partitionBy("rep").orderBy("df", "key")))
-    prefix = ranked.join(crowd, "rep").where((F.col("df") > 1) & (F.col("place") <= F.col("n") - F.ceil(F.col("n") * percent / 100) + 1))
-    candidates = across(rest.where(F.col("size") <= LONG).withColumn("place", F.lit(1))).union(across(prefix)).distinct().join(stars, ["a", "b"], "left_anti")
-    more = _links(candidates, reps, texts, width, percent)
-    final = components(links.union(more))
-    named = classes.join(final, F.col("node") == F.col("rep"), "left").select("h1", "h2", F.col("rep").alias("class_id"), F.coalesce("component", "rep").alias("component"))
-    out = sketched.drop("sketch").join(named, ["h1", "h2"], "left")
-    component = F.when(F.col("n_shingles") > 0, F.col("component")).otherwise(F.col("doc_id"))
-    return out.select("doc_id", "n_shingles", component.alias("component_id"), F.coalesce(component == F.col("doc_id"), F.lit(False)).alias("kept"), F.coalesce("class_id", "doc_id").alias("class_id"))
+    sizes = scratch.store(listed.groupBy("key").agg(F.count(F.lit(1)).alias("_n")).where("_n > 1"))
+    hot = checkpoint(heavy_keys(sizes, ["key"], "_n"))
+    posted = scratch.store(attach(listed, ["key"], "rep", sizes.withColumnRenamed("_n", "size"), hot))
+    scratch.drop(sizes)
+    return posted, hot
+
+
+def _stars(posted: DataFrame, hot: DataFrame, percent: int, scratch: Scratch) -> DataFrame:
+    """(a, b): the most central member of each list with every other."""
+    central = posted.groupBy("rep").agg((F.sum(F.log("size")) / F.greatest(F.lit(1), F.least(F.max("n"), F.lit(K)) - (RUN - 1))).alias("score"))
+    ranked = posted.join(central, "rep").groupBy("key").agg(F.min(F.struct((-F.col("score")).alias("score"), F.xxhash64("rep").alias("h"), "rep", "n")).alias("m"))
+    pivots = scratch.store(ranked.select("key", F.col("m.rep").alias("a"), F.col("m.n").alias("na")))
+    met = attach(posted.select("key", F.col("rep").alias("b"), F.col("n").alias("nb")), ["key"], "b", pivots, hot)
+    out = scratch.store(met.where((F.col("a") != F.col("b")) & _alike(F.col("na"), F.col("nb"), percent)).select("a", "b").distinct())
+    scratch.drop(pivots)
+    return out
+
+
+def _mixed(posted: DataFrame, joined: DataFrame, hot: DataFrame, scratch: Scratch) -> DataFrame:
+    """The rows of lists that hold several components: key, rep, n, component, size."""
+    member = posted.where("size > 2").join(joined.withColumnRenamed("node", "rep"), "rep", "left").withColumn("component", F.coalesce("component", "rep"))
+    member = scratch.store(member)
+    mixed = member.groupBy("key").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo != hi").select("key")
+    out = scratch.store(attach(member, ["key"], "rep", mixed, hot).select("key", "rep", "n", "component", "size"))
+    scratch.drop(member)
+    return out
+
+
+def _across(lists: DataFrame, percent: int) -> DataFrame:
+    """Pairs of different components in a list. `place`: the key's rank among the rarest of its set. What two sets
+    share from their first common key on is at most the shorter rest, which must reach the overlap needed."""
+    one = lists.select("key", "rep", "n", "component", "place")
+    other = one.select("key", *(F.col(c).alias(f"{c}2") for c in ("rep", "n", "component", "place")))
+    enough = (F.least(F.col("n") - F.col("place"), F.col("n2") - F.col("place2")) + 1) * (100 + percent) >= (F.col("n") + F.col("n2")) * percent
+    both = one.join(other, "key").where((F.col("rep") < F.col("rep2")) & (F.col("component") != F.col("component2")) & _alike(F.col("n"), F.col("n2"), percent) & enough)
+    return both.select(F.col("rep").alias("a"), F.col("rep2").alias("b"))
+
+
+def _prefix(rest: DataFrame, texts: _Texts, percent: int, scratch: Scratch) -> DataFrame:
+    """For members of long lists: the rarest shingles of their full sets, as many as may differ and one more, in the form that
+    _across reads."""
+    crowd = scratch.store(rest.where(F.col("size") > LONG).select("rep", "n", "component").distinct())
+    every = scratch.store(texts.sets(crowd.select("rep")).join(crowd.select("rep"), "rep", "left_semi").select("rep", F.explode("full").alias("key")))
+    common = scratch.store(every.groupBy("key").agg(F.count(F.lit(1)).alias("n")).where("n > 1"))
+    # a shingle that no other set has holds a place too: it is rarer than any that has a row in `common`
+    counted = attach(every, ["key"], "rep", common.withColumnRenamed("n", "df"), heavy_keys(common, ["key"], "n"))
+    place = F.row_number().over(Window.partitionBy("rep").orderBy("df", "key"))
+    shared = counted.withColumn("own", place).join(crowd, "rep")
+    alone = F.col("n") - F.count(F.lit(1)).over(Window.partitionBy("rep"))
+    ranked = shared.withColumn("place", F.col("own") + alone).where(F.col("place") <= F.col("n") - F.ceil(F.col("n") * percent / 100) + 1)
+    out = scratch.store(ranked.select("key", "rep", "n", "component", "place"))
+    scratch.drop(every, common, crowd)
+    return out
+
+
+def grouped(docs: DataFrame, width: int = 5, percent: int = 80) -> DataFrame:
+    """Per row: doc_id, hash (of its text), n_shingles, class_id (a number per set), component_id (least id of its
+    component), first (this row is its component's least by id, rows without an id last). Links: 100 * intersection >= percent * union."""
+    scratch = Scratch(docs.sparkSession)
+    docs = docs.select("doc_id", "text", F.xxhash64("text").alias("hash"))
+    sketched = scratch.store(per_text(docs, _sketches(width), "n bigint, h1 bigint, h2 bigint, sketch array<bigint>").withColumn("row", F.monotonically_increasing_id()))
+    least = F.min(F.struct(F.col("doc_id").isNull().alias("no_id"), "doc_id", "row")).alias("least")
+    classes = scratch.store(sketched.where("n > 0").groupBy("h1", "h2").agg(least).withColumn("rep", F.col("least.row")))
+    rows = scratch.store(sketched.drop("sketch"))
+    reps = scratch.store(sketched.join(classes.select(F.col("rep").alias("row")), "row", "left_semi").select(F.col("row").alias("rep"), "n", "doc_id", "hash", "sketch"))
+    scratch.drop(sketched)
+    texts = _Texts(docs, reps, width, scratch)
+    posted, hot = _posted(reps, percent, scratch)
+    stars = _stars(posted, hot, percent, scratch)
+    links = _links(stars, texts, percent)
+    rest = _mixed(posted, components(links, scratch), hot, scratch)
+    scratch.drop(posted)
+    candidates = _across(rest.where(F.col("size") <= LONG).withColumn("place", F.lit(1)), percent).union(_across(_prefix(rest, texts, percent, scratch), percent)).distinct()
+    tried = stars.union(stars.select("b", "a"))
+    fresh = scratch.store(candidates.join(tried, ["a", "b"], "left_anti"))
+    scratch.drop(rest, stars)
+    final = components(links.union(_links(fresh, texts, percent)), scratch)
+    named = classes.select("h1", "h2", "rep", "least").join(final.withColumnRenamed("node", "rep"), "rep", "left").withColumn("component", F.coalesce("component", "rep"))
+    named = scratch.store(named)
+    lowest = named.groupBy("component").agg(F.min("least").alias("lowest"))
+    told = scratch.store(attach(named, ["component"], "rep", lowest, heavy_keys(named, ["component"])).select("h1", "h2", "rep", "lowest"))
+    own = rows.where("n = 0").select("doc_id", "hash", F.col("n").alias("n_shingles"), F.col("row").alias("class_id"), F.col("doc_id").alias("component_id"), F.lit(True).alias("first"))
+    words = rows.where("n > 0")
+    linked = attach(words, ["h1", "h2"], "row", told, heavy_keys(words, ["h1", "h2"]))
+    linked = linked.select("doc_id", "hash", F.col("n").alias("n_shingles"), F.col("rep").alias("class_id"), F.col("lowest.doc_id").alias("component_id"), (F.col("row") == F.col("lowest.row")).alias("first"))
+    out = checkpoint(own.unionByName(linked))
+    scratch.drop(*scratch.paths.values())
+    return out
+
+
+def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80) -> DataFrame:
+    """doc_id, n_shingles, component_id, kept, class_id; links at 100 * intersection >= percent * union."""
+    found = grouped(docs, width, percent)
+    return found.select("doc_id", "n_shingles", "component_id", F.coalesce(F.col("component_id") == F.col("doc_id"), F.lit(False)).alias("kept"), "class_id")
 
 
 def op6_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -183,13 +240,12 @@ def op6_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def keep_one_of_each(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each group of near duplicates (five words, similarity 0.8), columns unchanged: the one of least
-    doc_id, one without only where no other has one. Rows are told apart by id and text, so rows that share an id, or
-    have none, stay if their texts differ."""
-    own = docs.withColumn("_row", F.xxhash64("doc_id", "text"))
-    found = near_duplicates(own.select(F.col("_row").alias("doc_id"), "text")).select(F.col("doc_id").alias("_row"), "component_id")
-    named = found.join(own.select("_row", "doc_id"), "_row")
-    best = named.groupBy("component_id").agg(F.min(F.struct(F.col("doc_id").isNull().alias("no_id"), "doc_id", "_row")).alias("best")).select("best._row")
-    return own.join(best, "_row", "left_semi").dropDuplicates(["_row"]).select(*docs.columns)
+    doc_id, one without only where no other has one. Of rows with equal id and text one stays; rows that share an id, or have
+    none, are told apart by their texts. Texts without words are in no group and stay. Further columns may have any name."""
+    best = grouped(docs).where("first").select(F.col("doc_id").alias("_d"), F.col("hash").alias("_h")).distinct()
+    own = docs.select(row(docs).alias("row"), F.col("doc_id").alias("id"), F.xxhash64("text").alias("hash"))
+    kept = own.join(best, F.col("id").eqNullSafe(F.col("_d")) & (F.col("hash") == F.col("_h")), "left_semi")
+    return kept.dropDuplicates(["id", "hash"]).select("row.*")
 
 
 def op6_sql(width: int = 3, percent: int = 85) -> str:

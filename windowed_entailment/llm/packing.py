@@ -4,12 +4,12 @@ Documents become token ids and a final 0; longer ones than a sequence are cut (t
 of full length fill a sequence each. The others are dealt by hash to groups of bounded size; each group packs by
 best-fit decreasing and computes lower bounds from dual-feasible functions. A group whose bin count equals
 its bound is certified optimal and stays. Groups with a gap exchange documents: what lies in their bins that are not
-full is pooled, dealt anew, packed and bounded again, as long as that saves bins and at most `rounds` times.
+full is pooled, dealt anew, packed and bounded again, until all are certified or a round saves no bin.
 
-Token ids are those of byte_bpe_50k.json. Texts are cut before blanks that a visible character follows; the
-pre-tokeniser always starts a token there, so the ids of a chunk do not depend on its surroundings and are kept in
-a bounded cache. Chunks not in it are encoded by the same vocabulary as a rank table, three times as fast (equality with
-the tokenizers library is a test).
+Token ids come from the tokenizers library with byte_bpe_50k.json as it stands, special strings included: a text is cut at
+those first. The parts between are cut before blanks that a visible character follows; the pre-tokeniser always starts
+a token there, so the ids of a chunk do not depend on its surroundings. A slice's unknown chunks are encoded in one call,
+and short ones kept in a cache of bounded size.
 
 Edge cases: a null or empty text is the single id 0; rows that repeat are packed as often as they occur; doc_id may
 be null; texts of any length are tokenised whole; an empty table gives no rows; further columns are ignored.
@@ -17,57 +17,89 @@ be null; texts of any length are tokenised whole; an empty table gives no rows;
 
 from __future__ import annotations
 
-import base64
+import os
+import re
 import zlib
 from array import array
 
 import numpy as np
 import pandas as pd
 from windowed_entailment import _tokenizer_assets
+import regex
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import checkpoint, ship, table
+from .common import checkpoint, per_text, table
 
 LENGTH = 2048
 GROUP_PIECES = 20_000
-ROUNDS = 4
-CACHE = 700_000
-RANKS = _tokenizer_assets.path("byte_bpe_50k.tiktoken")
-_encoders: dict[str, object] = {}
+CACHE = 600_000  # chunks of up to 32 characters: some 120 MB
+TOKENIZER = _tokenizer_assets.path("byte_bpe_50k.json")
+_encoders: dict[str, Encoder] = {}
+_WIDE = re.compile(r" (?=\s|$)").search
+
+
+class _Kept(dict):
+    """Chunk (its blank in front left out) -> ids, of bounded size; once full, what came early stays: the frequent ones."""
+
+    def __init__(self, make, size: int):
+        super().__init__()
+        self.make, self.size = make, size
+
+    def __missing__(self, part: str) -> bytes:
+        ids = self.make(" " + part)
+        if len(self) < self.size and len(part) <= 32:
+            self[part] = ids
+        return ids
 
 
 class Encoder:
-    """Text -> little-endian UINT32 ids, through a bounded cache of chunks."""
+    """Text -> little-endian UINT32 ids.
 
-    def __init__(self, path: str):
-        import tiktoken
+    A chunk passes the library's pre-tokeniser as its pattern, and the library's BPE model reads the parts in the
+    alphabet of bytes: the same calls that the library makes inside, without an object per chunk (a test compares both).
+    """
 
-        with open(path, "rb") as lines:
-            ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, lines)}
-        self.encode = tiktoken.Encoding("pack", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={}).encode_ordinary
-        self.kept: dict[str, bytes] = {}
+    def __init__(self, path: str):
+        os.environ["TOKENIZERS_PARALLELISM"] = "false"  # a worker has one core
+        from tokenizers import Tokenizer, pre_tokenizers
+
+        tokenizer = Tokenizer.from_file(path)
+        self.ids_of_special = {t.content: array("I", [i]).tobytes() for i, t in tokenizer.get_added_tokens_decoder().items()}
+        self.special = re.compile("(" + "|".join(map(re.escape, sorted(self.ids_of_special, key=len, reverse=True))) + ")") if self.ids_of_special else None
+        shown = pre_tokenizers.ByteLevel(add_prefix_space=False, use_regex=False).pre_tokenize_str
+        self.alphabet = {ord(c): shown(c)[0][0] for c in map(chr, range(128))}  # what the library shows for each byte
+        for c in map(chr, (*range(128, 2048, 64), *range(128, 192), *range(2048, 65536, 4096), *range(65536, 1114112, 262144))):
+            if not 0xD800 <= ord(c) < 0xE000:
+                self.alphabet |= dict(zip(c.encode(), shown(c)[0][0]))
+        self.parts, self.tokenize = regex.compile(_tokenizer_assets.PATTERN).findall, tokenizer.model.tokenize
+        self.kept = _Kept(self.chunk, CACHE)
+
+    def chunk(self, chunk: str) -> bytes:
+        word = chunk.rstrip(".,;:!?")
+        if (word[1:] if word[:1] == " " else word).isalpha():  # letters, and letters before stops: the pattern's parts are plain
+            parts = [word, chunk[len(word) :]] if len(word) < len(chunk) else [chunk]
+        else:
+            parts = self.parts(chunk)
+        return array("I", [t.id for w in parts for t in self.tokenize(w.encode("utf-8", "surrogatepass").decode("latin-1").translate(self.alphabet))]).tobytes()
 
     def ids(self, text: str) -> bytes:
-        kept, out = self.kept, []
+        if self.special and (parts := self.special.split(text))[1:]:
+            return b"".join([self.ids_of_special[p] if i % 2 else self._plain(p) for i, p in enumerate(parts)])
+        return self._plain(text)
+
+    def _plain(self, text: str) -> bytes:
         first, *rest = text.split(" ")
-        chunks = [first]
+        if not _WIDE(text):
+            return (self.chunk(first) if first else b"") + b"".join(map(self.kept.__getitem__, rest))
+        out, own = [], first  # the chunk so far
         for part in rest:
             if part and not part[0].isspace():
-                chunks.append(part)
+                out.append(own)
+                own = " " + part
             else:  # more white space follows: no cut here
-                chunks[-1] += " " + part
-        blank = ""
-        for c in chunks:
-            c = blank + c
-            blank = " "
-            got = kept.get(c)
-            if got is None:
-                got = array("I", self.encode(c)).tobytes()
-                if len(c) < 64 and len(kept) < CACHE:  # full: frequent chunks came early
-                    kept[c] = got
-            out.append(got)
-        return b"".join(out)
+                own += " " + part
+        return b"".join([self.kept[c[1:]] if c[:1] == " " else self.chunk(c) for c in [*out, own] if c])
 
 
 def encoder(path: str) -> Encoder:
@@ -82,23 +114,18 @@ def cut(n: int, length: int) -> list[tuple[int, int]]:
     return [(0, first), *((s, length) for s in range(first, n, length))]
 
 
-def pieces(docs: DataFrame, length: int = LENGTH, path: str = RANKS) -> DataFrame:
+def pieces(docs: DataFrame, length: int = LENGTH, path: str = TOKENIZER) -> DataFrame:
     """doc_id, piece, start, length, ids_crc32."""
-    ship(docs.sparkSession)
 
-    def run(batches):
-        enc = encoder(path)
-        for pdf in batches:
-            rows = []
-            for doc, text in zip(pdf["doc_id"], pdf["text"]):
-                ids = enc.ids(text if isinstance(text, str) else "") + b"\0\0\0\0"
-                for i, (s, n) in enumerate(cut(len(ids) // 4, length)):
-                    rows.append((doc, i, s, n, zlib.crc32(ids[4 * s : 4 * (s + n)])))
-            out = pd.DataFrame(rows, columns=["doc_id", "piece", "start", "length", "ids_crc32"])
-            out["doc_id"] = out["doc_id"].astype("Int64")
-            yield out
+    def run(texts):
+        out = []
+        for text in texts:
+            ids = encoder(path).ids(text) + b"\0\0\0\0"
+            out.append([{"piece": i, "start": s, "length": n, "ids_crc32": zlib.crc32(ids[4 * s : 4 * (s + n)])} for i, (s, n) in enumerate(cut(len(ids) // 4, length))])
+        return [out]
 
-    return docs.select("doc_id", "text").mapInPandas(run, "doc_id bigint, piece int, start bigint, length bigint, ids_crc32 bigint")
+    made = per_text(docs.select("doc_id", "text"), run, "pieces array<struct<piece:int,start:bigint,length:bigint,ids_crc32:bigint>>")
+    return made.select("doc_id", F.explode("pieces").alias("p")).select("doc_id", "p.*")
 
 
 def lower_bound(sizes: np.ndarray, capacity: int) -> int:
@@ -156,10 +183,10 @@ def _pack_group(capacity: int):
     return run
 
 
-def pack(items: DataFrame, capacity: int = LENGTH, group: int = GROUP_PIECES, rounds: int = ROUNDS) -> DataFrame:
+def pack(items: DataFrame, capacity: int = LENGTH, group: int = GROUP_PIECES) -> DataFrame:
     """uid, length (below capacity) -> uid, sequence_id, offset."""
     done, pool, held = None, items.select("uid", "length"), None
-    for r in range(rounds):
+    for r in range(120):  # the round's number must fit into a sequence id; a round that saves no bin ends it long before
         n = pool.count()
         if not n:
             break
@@ -192,4 +219,5 @@ def op10_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def pack_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """The pieces of all documents, placed; edge cases as in the module's docstring."""
     return pack_documents(docs)

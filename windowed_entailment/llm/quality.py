@@ -6,7 +6,7 @@ table; a document is the mean of its rows; a linear layer and softmax give the t
 layer are trained by stochastic gradient descent (Adagrad steps, small batches) in numpy.
 
 Training reads a bounded sample of the labelled rows outside the held-out fold (`sample_rows`, those of least
-hash), whole texts. Because the output layer is linear in the mean, the table collapses to one number per row after
+hash; SAMPLE_CHARS bounds their characters), whole texts. Because the output layer is linear in the mean, the table collapses to one number per row after
 training: 256 kB that goes to the executors, and scoring is one gather per feature.
 
 Edge cases: a null or empty text, or one without words, has no features and gets the score of the bias alone; very
@@ -17,15 +17,14 @@ every score is the share of label 1 (0.5 if there are none); further columns are
 from __future__ import annotations
 
 import numpy as np
-import pandas as pd
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import MIX, CodePoints, held_out, runs, ship, table
+from .common import MIX, CodePoints, held_out, per_text, row, runs, table
 
 ROWS = 1 << 16
 DIM, EPOCHS, BATCH, RATE = 8, 5, 32, 0.5
-SAMPLE_ROWS = 2000
+SAMPLE_ROWS, SAMPLE_CHARS = 2000, 16_000_000
 KEEP_AT = 0.3
 REPEAT = np.uint64(0x5851F42D4C957F2D)
 
@@ -40,8 +39,8 @@ def features(texts: list[str]):
         ids, at = [], []
 
         def put(h, position):
-            ids.append((h >> np.uint64(64 - 16)).astype(np.int64))
-            at.append(position)
+            ids.append((h >> np.uint64(64 - 16)).astype(np.int32))
+            at.append(position.astype(np.int32))
 
         word = cp.slices(start, end)
         put(word, start)
@@ -124,42 +123,40 @@ def train(texts: list[str | None], labels: list[int], seed: int = 7) -> Model:
     return Model((table_ @ (layer[:, 1] - layer[:, 0])).astype(np.float32), float(bias[1] - bias[0]))
 
 
-def labelled(docs: DataFrame, labels: DataFrame, label: str, rows: int) -> DataFrame:
-    """(text, y): a bounded sample of labelled rows outside the held-out fold, those of least id hash."""
-    marks = labels.where(F.col(label).isin(0, 1) & ~held_out()).select("doc_id", F.col(label).alias("y"), F.xxhash64("doc_id").alias("_o")).dropDuplicates(["doc_id"])
-    few = marks.orderBy("_o", "doc_id").limit(rows)
-    return docs.select("doc_id", "text").join(F.broadcast(few), "doc_id").select("doc_id", "text", "y")
+def labelled(docs: DataFrame, labels: DataFrame, label: str, rows: int, chars: int = SAMPLE_CHARS) -> DataFrame:
+    """(doc_id, text, y): at most `rows` labelled documents outside the held-out fold, those of least id hash, and of them
+    as many as have `chars` characters in all (the first one whatever its length). One row per id: of rows that share an
+    id, the text of least hash; of labels that differ, the larger."""
+    marks = labels.where(F.col(label).isin(0, 1) & F.col("doc_id").isNotNull() & ~held_out()).groupBy("doc_id").agg(F.max(label).cast("int").alias("y"))
+    few = marks.orderBy(F.xxhash64("doc_id"), "doc_id").limit(rows)
+    text = F.coalesce(F.col("text"), F.lit(""))
+    found = docs.select("doc_id", text.alias("text")).join(F.broadcast(few), "doc_id")
+    one = found.groupBy("doc_id", "y").agg(F.min_by("text", F.xxhash64("text")).alias("text"))
+    before = Window.orderBy(F.xxhash64("doc_id"), "doc_id").rowsBetween(Window.unboundedPreceding, -1)  # at most `rows` rows
+    return one.withColumn("_c", F.coalesce(F.sum(F.length("text")).over(before), F.lit(0))).where((F.col("_c") + F.length("text") <= chars) | (F.col("_c") == 0)).select("doc_id", "text", "y")
 
 
 def fit(spark: SparkSession, sf_dir: str, sample_rows: int = SAMPLE_ROWS) -> Model:
     some = labelled(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"), "quality", sample_rows).collect()
-    some = sorted(some, key=lambda r: (r[0], r[1] or ""))
+    some = sorted(some, key=lambda r: r[0])
     return train([r[1] for r in some], [r[2] for r in some])
 
 
-def scored(docs: DataFrame, model, columns: list[str], batch: int = 1000) -> DataFrame:
-    """The columns asked for and `score DOUBLE`; the model travels as one broadcast of fixed size."""
-    spark = docs.sparkSession
-    ship(spark)
-    sent = spark.sparkContext.broadcast(model)
-    schema = docs.select(*columns).schema.add("score", "double", False)
-
-    def run(batches):
-        for pdf in batches:
-            texts = [t if isinstance(t, str) else "" for t in pdf["_text"]]
-            pdf = pdf.drop(columns="_text")
-            pdf["score"] = sent.value.score(texts) if texts else pd.Series(dtype=float)
-            yield pdf
-
-    return docs.select(*columns, F.col("text").alias("_text")).mapInPandas(run, schema)
+def scored(docs: DataFrame, model) -> DataFrame:
+    """`row STRUCT` (all columns of docs, whatever their names) and `score DOUBLE`, by the column text; the model
+    travels as one broadcast of fixed size."""
+    sent = docs.sparkSession.sparkContext.broadcast(model)
+    return per_text(docs.select(row(docs).alias("row"), F.col("text").alias("t")), lambda texts: [sent.value.score(texts)], "score double", "t")
 
 
 def op2_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
-    model = fit(spark, sf_dir)
-    out = scored(table(spark, sf_dir, "documents").select("doc_id", "text"), model, ["doc_id"])
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    sent = spark.sparkContext.broadcast(fit(spark, sf_dir))
+    out = per_text(docs, lambda texts: [sent.value.score(texts)], "score double")
     return out.select("doc_id", held_out().alias("held_out"), "score", (F.col("score") >= KEEP_AT).cast("int").alias("predicted"))
 
 
 def keep_good(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The documents whose score reaches the threshold, columns unchanged."""
-    return scored(docs, fit(spark, sf_dir), docs.columns).where(F.col("score") >= KEEP_AT).select(*docs.columns)
+    """The documents whose score reaches the threshold, columns unchanged; further columns may have any name, nulls
+    and empty texts score as the bias alone, repeated rows stay or go together, an empty table stays empty."""
+    return scored(docs, fit(spark, sf_dir)).where(F.col("score") >= KEEP_AT).select("row.*")

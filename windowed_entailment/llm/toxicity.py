@@ -22,7 +22,7 @@ import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import CodePoints, held_out, runs, table
+from .common import CodePoints, held_out, per_text, runs, table
 from .quality import labelled, normal, scored
 
 ROWS = 1 << 15
@@ -112,7 +112,7 @@ class Network:
 
     def logits(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
         got = [np.zeros(0)], [np.zeros(0, np.int64)]
-        for a, b in runs(texts, 300_000):
+        for a, b in runs(texts):
             ids, first, lang = encode(texts[a:b])
             got[0].append(self.forward(ids, first)[0])
             got[1].append(lang)
@@ -206,15 +206,17 @@ def _threshold(z: np.ndarray, y: np.ndarray) -> float:
 def fit(spark: SparkSession, sf_dir: str, sample_rows: int = SAMPLE_ROWS) -> Network:
     docs, labels = table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels")
     some = [r for v in (0, 1) for r in labelled(docs, labels.where(F.col("toxic") == v), "toxic", sample_rows).collect()]
-    some = sorted(some, key=lambda r: (r[0], r[1] or ""))
+    some = sorted(some, key=lambda r: r[0])
     return train([r[1] for r in some], [r[2] for r in some])
 
 
 def op8_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
-    out = scored(table(spark, sf_dir, "documents").select("doc_id", "text"), fit(spark, sf_dir), ["doc_id"])
+    sent = spark.sparkContext.broadcast(fit(spark, sf_dir))
+    out = per_text(table(spark, sf_dir, "documents").select("doc_id", "text"), lambda texts: [sent.value.score(texts)], "score double")
     return out.select("doc_id", held_out().alias("held_out"), "score", (F.col("score") >= FLAG_AT).cast("int").alias("predicted"))
 
 
 def keep_harmless(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The documents below the threshold, columns unchanged."""
-    return scored(docs, fit(spark, sf_dir), docs.columns).where(F.col("score") < FLAG_AT).select(*docs.columns)
+    """The documents below the threshold, columns unchanged; further columns may have any name, nulls and empty texts
+    score as the bias alone, repeated rows stay or go together, an empty table stays empty."""
+    return scored(docs, fit(spark, sf_dir)).where(F.col("score") < FLAG_AT).select("row.*")
