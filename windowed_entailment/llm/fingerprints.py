@@ -143,9 +143,9 @@ def with_neighbour(docs: DataFrame, rows: int = RANGE_ROWS) -> DataFrame:
     numbers = [bisect.bisect_right(bounds, e) for e in ends]
     after = list(zip(ends, numbers[1:] + numbers[:1]))  # the last row of a range is the guest of the next one in use
     spark = docs.sparkSession
-    guests = docs.join(F.broadcast(spark.createDataFrame(after, "_o string, _range int")), "_o").dropDuplicates(["_range"])
-    columns = lambda df, guest: df.select("_range", "_o", "doc_id", "text", F.lit(guest).alias("_guest"))
-    both = columns(docs.withColumn("_range", _range_of(bounds).cast("int")), False).unionByName(columns(guests, True)).repartition("_range")
+    guests = docs.join(F.broadcast(spark.createDataFrame(after, "_o string, _range int")), "_o").groupBy("_range").agg(F.min(F.struct("_o", "doc_id", "text")).alias("_m")).select("_range", "_m.*")
+    columns = lambda df, guest: df.select(F.coalesce("_range", F.lit(0)).alias("_range"), "_o", "doc_id", "text", F.lit(guest).alias("_guest"))
+    both = columns(docs.withColumn("_range", _range_of(bounds)), False).unionByName(columns(guests, True)).repartition("_range")
     # every column takes part in the order, so whoever reads this reads the same exchange
     order = Window.partitionBy("_range").orderBy(F.desc("_guest"), "_o", "doc_id")
     return both.select("_range", F.row_number().over(order).alias("_row"), "doc_id", F.col("text").alias("_text"), F.lag("text").over(order).alias("_next"), "_guest")
@@ -161,8 +161,8 @@ def fingerprint_documents(docs: DataFrame, rows: int = RANGE_ROWS) -> DataFrame:
     keys = ["_range", "_row"]  # narrow keys: a row per term carries two numbers, the digests join afterwards
     wide = signatures(near.select(*keys, "_text", "_edited"), keys, ["_text", "_edited"])
     wide = wide.withColumn("next", F.lag("sig0").over(Window.partitionBy("_range").orderBy("_row")))
-    told = near.where("not _guest").select(*keys, "doc_id", "n_chars", F.sha2("_edited", 256).alias("edited_sha256"))
-    follows = told.join(wide, keys)
+    told = near.select(*keys, "doc_id", "n_chars", F.sha2("_edited", 256).alias("edited_sha256"), "_guest")  # no filter yet: both sides read one exchange
+    follows = told.join(wide, keys).where("not _guest")
     return follows.select(
         "doc_id", "n_chars", "edited_sha256", digits(F.col("sig0")).alias("fingerprint"), digits(F.col("sig1")).alias("edited_fingerprint"), likeness(F.col("sig0"), F.col("sig1")).alias("near_edited"), likeness(F.col("sig0"), F.col("next")).alias("near_next")
     )
