@@ -34,6 +34,21 @@ def test_fingerprints(docs, empty):
     assert fingerprints.fingerprint_documents(empty).count() == 0
 
 
+def test_fingerprints_over_many_ranges(spark):
+    """Ids in clusters, repeated and missing ones; several ranges: the edited text is cut from the row before in (id, hash)."""
+    rng = random.Random(8)
+    ids = [None] * 40 + [7] * 60 + [rng.randrange(50) for _ in range(100)] + [10**15 + rng.randrange(10**6) for _ in range(200)]
+    rows = [(i, " ".join(f"w{rng.randrange(30)}" for _ in range(rng.randrange(40)))) for i in ids]
+    got = fingerprints.fingerprint_documents(spark.createDataFrame(rows, "doc_id bigint, text string"), rows=16).collect()
+    df = spark.createDataFrame(rows, "doc_id bigint, text string").selectExpr("doc_id", "text", "xxhash64(text) as h").collect()
+    order = sorted(df, key=lambda r: (r.doc_id is not None, r.doc_id or 0, r.h))
+    want = []
+    for i, r in enumerate(order):
+        cut = len(r.text) // 3
+        want.append((r.doc_id, hashlib.sha256((r.text[: len(r.text) - cut] + order[i - 1].text[:cut]).encode()).hexdigest()))
+    assert sorted(((r.doc_id, r.edited_sha256) for r in got), key=str) == sorted(want, key=str)
+
+
 def test_fingerprint_rate_is_the_generalised_jaccard(spark):
     rng = random.Random(3)
     # words of their own for each pair: the draws of different pairs are independent
@@ -228,10 +243,11 @@ def test_token_ids_equal_the_tokenizers_library():
     from tokenizers import Tokenizer
 
     t = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
-    t.encode_special_tokens = True
-    enc = packing.encoder(packing.RANKS)
+    enc = packing.encoder(packing.TOKENIZER)
     rng = random.Random(4)
-    for x in ["", " ", "a  b", " \n x", "I'll  go\t\tnow ", "é ñ  x", "a　 b"] + ["".join(rng.choice("ab \n\t.'ls1é ") for _ in range(80)) for _ in range(200)]:
+    special = "<|endoftext|>"
+    fixed = ["", " ", "a  b", " \n x", "I'll  go\t\tnow ", "é ñ  x", "a　 b", "  lead", "x ", " ..a", "a's b's.", "日本語 한국어 𐐀ࠀ", f"a {special} b", f"a  {special}  b{special}{special} ", f" {special}", "w" * 5000]
+    for x in [*fixed, *("".join(rng.choice(["a", "b", " ", "\n", "\t", ".", "'ll", "s", "1", "é", special]) for _ in range(80)) for _ in range(300))]:
         assert list(memoryview(enc.ids(x)).cast("I")) == t.encode(x, add_special_tokens=False).ids
 
 
