@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
 import gc
 import io
 import tempfile
@@ -96,6 +98,13 @@ def release(spark: SparkSession) -> None:
     spark._jvm.System.gc()
 
 
+def give_back() -> None:
+    """Return freed memory to the system: a worker or driver that lives on would keep the pages of its largest arrays."""
+    gc.collect()
+    with contextlib.suppress(OSError, AttributeError):  # only glibc has it
+        ctypes.CDLL(None).malloc_trim(0)
+
+
 def row(df: DataFrame) -> Column:
     """All columns as one struct: no name of theirs can meet one of ours."""
     return F.struct(*(F.col("`" + c.replace("`", "``") + "`") for c in df.columns))
@@ -120,6 +129,7 @@ def per_text(df: DataFrame, fn: Callable[[list[str]], list], added: str, text: s
                 texts = [t or "" for t in column.slice(at, to - at).to_pylist()]
                 got = [x if isinstance(x, pa.Array) else pa.array(x, t) for x, t in zip(fn(texts), types)]
                 yield pa.RecordBatch.from_arrays([batch.column(batch.schema.get_field_index(n)).slice(at, to - at) for n in names] + got, names + new_names)
+        give_back()
 
     return df.mapInArrow(run, StructType([*kept, *new.fields]))
 
@@ -223,9 +233,12 @@ def heavy_keys(rows: DataFrame, by: list[str], size: str | None = None) -> DataF
     return counts.where(F.col("_n") * HEAVY > counts.agg(F.sum("_n")).scalar()).select(*by)
 
 
-def attach(rows: DataFrame, by: list[str], spread: str, values: DataFrame, heavy: DataFrame, salts: int = 32) -> DataFrame:
+def attach(rows: DataFrame, by: list[str], spread: str, values: DataFrame, heavy: DataFrame | None, salts: int = 32) -> DataFrame:
     """Inner join of rows and values (one per key) where a few keys may hold a third of all rows: the heavy ones are
-    salted by a hash of the column `spread`, and their values go out once per salt."""
+    salted by a hash of the column `spread`, and their values go out once per salt. Without `heavy` (so few rows that one
+    task can take them all) a plain join."""
+    if heavy is None:
+        return rows.join(values, by)
     hot = F.broadcast(heavy.withColumn("_hot", F.lit(True)))
     salted = rows.join(hot, by, "left").withColumn("_salt", F.when(F.col("_hot"), F.pmod(F.xxhash64(spread), F.lit(salts)).cast("int")).otherwise(F.lit(0)))
     copies = values.join(hot, by, "left").withColumn("_salt", F.explode(F.when(F.col("_hot"), F.sequence(F.lit(0), F.lit(salts - 1))).otherwise(F.array(F.lit(0)))))

@@ -37,11 +37,12 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import CodePoints, Scratch, attach, checkpoint, heavy_keys, mix, per_text, row, runs, table
+from .common import NARROW, CodePoints, Scratch, attach, checkpoint, heavy_keys, mix, per_text, row, runs, table
 from .components import components
 
 K, RUN, SMALL = 64, 3, 5
 LONG = 32
+WIDE = 20_000  # rows with a whole set each that one task can take
 SLACK = 0.35
 BROADCAST_ROWS = 300_000
 _LOWER = {c: c + 32 for c in range(65, 91)}
@@ -113,18 +114,25 @@ class _Texts:
         return self.full
 
 
+def _heavy(stored: DataFrame, limit: int, *by: list[str]) -> list[DataFrame | None]:
+    """The heavy keys by each list of columns, or none where all rows together fit one task."""
+    return [None] * len(by) if stored.count() <= limit else [heavy_keys(stored, b) for b in by]
+
+
 def _links(pairs: DataFrame, texts: _Texts, percent: int) -> DataFrame:
     """(u, v) of the candidate pairs (a, b) that pass the estimate and the exact test; stored."""
     scratch = texts.scratch
     some = scratch.store(texts.reps.select("rep", "sketch").join(pairs.select(F.col("a").alias("rep")).union(pairs.select("b")).distinct(), "rep", "left_semi"))
     named = lambda df, x, c: df.select(F.col("rep").alias(x), F.col(c).alias(f"{c}_{x}"))
-    both = attach(attach(pairs, ["a"], "b", named(some, "a", "sketch"), heavy_keys(pairs, ["a"])), ["b"], "a", named(some, "b", "sketch"), heavy_keys(pairs, ["b"]))
+    hot_a, hot_b = _heavy(pairs, WIDE, ["a"], ["b"])
+    both = attach(attach(pairs, ["a"], "b", named(some, "a", "sketch"), hot_a), ["b"], "a", named(some, "b", "sketch"), hot_b)
     union = F.slice(F.array_sort(F.array_union("sketch_a", "sketch_b")), 1, K)
     estimate = F.size(F.array_intersect(union, F.array_intersect("sketch_a", "sketch_b"))) / F.size(union)
     near = scratch.store(both.where(estimate >= percent / 100 - SLACK).select("a", "b"))
     scratch.drop(some)
     full = texts.sets(near.select(F.col("a").alias("rep")).union(near.select("b")).distinct())
-    tested = attach(attach(near, ["a"], "b", named(full, "a", "full"), heavy_keys(near, ["a"])), ["b"], "a", named(full, "b", "full"), heavy_keys(near, ["b"]))
+    hot_a, hot_b = _heavy(near, WIDE, ["a"], ["b"])
+    tested = attach(attach(near, ["a"], "b", named(full, "a", "full"), hot_a), ["b"], "a", named(full, "b", "full"), hot_b)
     tested = tested.withColumn("i", F.size(F.array_intersect("full_a", "full_b")))
     out = scratch.store(tested.where(F.col("i") * 100 >= percent * (F.size("full_a") + F.size("full_b") - F.col("i"))).select(F.col("a").alias("u"), F.col("b").alias("v")))
     scratch.drop(near)
@@ -182,7 +190,8 @@ def _prefix(rest: DataFrame, texts: _Texts, percent: int, scratch: Scratch) -> D
     every = scratch.store(texts.sets(crowd.select("rep")).join(crowd.select("rep"), "rep", "left_semi").select("rep", F.explode("full").alias("key")))
     common = scratch.store(every.groupBy("key").agg(F.count(F.lit(1)).alias("n")).where("n > 1"))
     # a shingle that no other set has holds a place too: it is rarer than any that has a row in `common`
-    counted = attach(every, ["key"], "rep", common.withColumnRenamed("n", "df"), heavy_keys(common, ["key"], "n"))
+    hot = None if every.count() <= NARROW else heavy_keys(common, ["key"], "n")
+    counted = attach(every, ["key"], "rep", common.withColumnRenamed("n", "df"), hot)
     place = F.row_number().over(Window.partitionBy("rep").orderBy("df", "key"))
     shared = counted.withColumn("own", place).join(crowd, "rep")
     alone = F.col("n") - F.count(F.lit(1)).over(Window.partitionBy("rep"))
@@ -217,10 +226,9 @@ def grouped(docs: DataFrame, width: int = 5, percent: int = 80) -> DataFrame:
     named = classes.select("h1", "h2", "rep", "least").join(final.withColumnRenamed("node", "rep"), "rep", "left").withColumn("component", F.coalesce("component", "rep"))
     named = scratch.store(named)
     lowest = named.groupBy("component").agg(F.min("least").alias("lowest"))
-    told = scratch.store(attach(named, ["component"], "rep", lowest, heavy_keys(named, ["component"])).select("h1", "h2", "rep", "lowest"))
+    told = scratch.store(attach(named, ["component"], "rep", lowest, *_heavy(named, NARROW, ["component"])).select("h1", "h2", "rep", "lowest"))
     own = rows.where("n = 0").select("doc_id", "hash", F.col("n").alias("n_shingles"), F.col("row").alias("class_id"), F.col("doc_id").alias("component_id"), F.lit(True).alias("first"))
-    words = rows.where("n > 0")
-    linked = attach(words, ["h1", "h2"], "row", told, heavy_keys(words, ["h1", "h2"]))
+    linked = attach(rows.where("n > 0"), ["h1", "h2"], "row", told, *_heavy(rows, NARROW, ["h1", "h2"]))
     linked = linked.select("doc_id", "hash", F.col("n").alias("n_shingles"), F.col("rep").alias("class_id"), F.col("lowest.doc_id").alias("component_id"), (F.col("row") == F.col("lowest.row")).alias("first"))
     out = checkpoint(own.unionByName(linked))
     scratch.drop(*scratch.paths.values())

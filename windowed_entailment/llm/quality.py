@@ -20,7 +20,7 @@ import numpy as np
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import MIX, CodePoints, held_out, per_text, row, runs, table
+from .common import MIX, CodePoints, give_back, held_out, per_text, row, runs, table
 
 ROWS = 1 << 16
 DIM, EPOCHS, BATCH, RATE = 8, 5, 32, 0.5
@@ -139,7 +139,10 @@ def labelled(docs: DataFrame, labels: DataFrame, label: str, rows: int, chars: i
 def fit(spark: SparkSession, sf_dir: str, sample_rows: int = SAMPLE_ROWS) -> Model:
     some = labelled(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"), "quality", sample_rows).collect()
     some = sorted(some, key=lambda r: r[0])
-    return train([r[1] for r in some], [r[2] for r in some])
+    model = train([r[1] for r in some], [r[2] for r in some])
+    del some
+    give_back()
+    return model
 
 
 def scored(docs: DataFrame, model) -> DataFrame:

@@ -22,7 +22,7 @@ import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import CodePoints, held_out, per_text, runs, table
+from .common import CodePoints, give_back, held_out, per_text, runs, table
 from .quality import labelled, normal, scored
 
 ROWS = 1 << 15
@@ -207,7 +207,10 @@ def fit(spark: SparkSession, sf_dir: str, sample_rows: int = SAMPLE_ROWS) -> Net
     docs, labels = table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels")
     some = [r for v in (0, 1) for r in labelled(docs, labels.where(F.col("toxic") == v), "toxic", sample_rows).collect()]
     some = sorted(some, key=lambda r: r[0])
-    return train([r[1] for r in some], [r[2] for r in some])
+    model = train([r[1] for r in some], [r[2] for r in some])
+    del some
+    give_back()
+    return model
 
 
 def op8_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
