@@ -14,8 +14,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..model import FACT, KEY, checkpoint, facts
-from ..plans.evaluate import bindings
-from ..plans.maintain import Maintainer
+from ..plans.evaluate import bindings, closure, meet
+from ..plans.maintain import Layers, Maintainer
 from ..plans.variants import restrict
 from ..rules import Atom, Program, atom
 from ..windows import TimeWindow
@@ -23,13 +23,8 @@ from ..windows import TimeWindow
 
 def match(state: DataFrame, patterns: list[Atom], filters: list[str] = ()) -> DataFrame:
     """Bindings of all patterns and `expires`, the least tag of the matched triples."""
-    got, bound, tags = None, set(), []
-    for i, a in enumerate(patterns):
-        part = bindings(state, a, f"_t{i}")
-        shared = [v[1:] for v in dict.fromkeys(a.variables) if v in bound]
-        got = part if got is None else got.join(part, shared) if shared else got.crossJoin(part)
-        bound |= set(a.variables)
-        tags.append(F.col(f"_t{i}"))
+    got = meet([([v[1:] for v in dict.fromkeys(a.variables)], bindings(state, a, f"_t{i}")) for i, a in enumerate(patterns)])
+    bound, tags = {v for a in patterns for v in a.variables}, [F.col(f"_t{i}") for i in range(len(patterns))]
     tag = F.least(*tags) if len(tags) > 1 else tags[0]
     out = got.select(*(v[1:] for v in sorted(bound)), tag.alias("expires"))
     for f in filters:
@@ -113,9 +108,13 @@ class Engine:
         self.prog, self.background, self.lazy = prog, background, lazy
         self.streams: list[DataFrame] = []
         self.queries: dict[str, ContinuousQuery] = {}
-        self.state: DataFrame | None = None
+        self.layers: Layers | None = None
         self.now: int | None = None
 
+    @property
+    def state(self) -> DataFrame:
+        return self.layers.state()
+
     def stream(self, df: DataFrame, window: TimeWindow) -> None:
         """Several streams become one, each arrival tagged by its own window."""
         self.streams.append(window.tag(df).select(*FACT, "tick"))
@@ -127,17 +126,14 @@ class Engine:
         return restrict(self.prog, [p for q in self.queries.values() for p in q.patterns]) if self.lazy else self.prog
 
     def advance(self, now: int) -> dict[str, DataFrame]:
-        from ..plans.evaluate import closure
-        from ..plans.maintain import expiry_step
-
         prog = self.program()
-        if self.state is None:
-            self.state = closure(prog, facts(self.background))
+        if self.layers is None:
+            self.layers = Layers(closure(prog, facts(self.background)))
         arrivals = [s.where((F.col("tick") <= now) & (F.col("expires") >= now) & (F.lit(True) if self.now is None else F.col("tick") > self.now)) for s in self.streams]
         entering = arrivals[0]
         for a in arrivals[1:]:
             entering = entering.unionByName(a)
-        self.state, _ = expiry_step(prog, self.state, entering, now)
+        self.changes = self.layers.step(prog, entering, now, {})
         self.now = now
         self.create_views(now)
         return {n: q.answers(self.state) for n, q in self.queries.items() if now % q.period == 0}

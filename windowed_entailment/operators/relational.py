@@ -568,10 +568,62 @@ def st_static_join(spark, d):
     return streaming.drain(_stream(spark, d, "static").join(c, "user_id").select("event_id", "c_mktsegment"), _name("static"))
 
 
+@op("SELECT 20::BIGINT AS n, 20::BIGINT AS distinct_values")
+def st_rate_source(spark, d):
+    """The first twenty rows of the rate source, five per batch."""
+    name = _name("rate")
+    q = spark.readStream.format("rate-micro-batch").option("rowsPerBatch", 5).load().writeStream.format("memory").queryName(name).option("checkpointLocation", _shared(spark, "rate")).start()
+    while spark.table(name).count() < 20 and q.isActive:
+        q.awaitTermination(1)
+    q.stop()
+    return spark.table(name).where("value < 20").agg(F.count(F.lit(1)).alias("n"), F.countDistinct("value").alias("distinct_values"))
+
+
+@op("SELECT event_id, event_type FROM events")
+def st_sinks(spark, d):
+    """A stream into Parquet files with a checkpoint, read back; a second run on the same checkpoint adds nothing."""
+    out, mark, s = _shared(spark, "sink"), _shared(spark, "mark"), _stream(spark, d, "sinks").select("event_id", "event_type")
+    for _ in range(2):
+        s.writeStream.format("parquet").option("path", out).option("checkpointLocation", mark).trigger(availableNow=True).start().awaitTermination()
+    return spark.read.parquet(out)
+
+
+def _in_turn(spark, d, name, key):
+    """The events in three files by a key, and a folder that gets one after the other."""
+    path, inbox = _shared(spark, name), _shared(spark, f"{name}_inbox")
+    table(spark, d, "events").repartitionByRange(3, key).sortWithinPartitions(key).write.parquet(path)
+    files = [r[0] for r in spark.read.parquet(path).groupBy(F.col("_metadata.file_path").alias("f")).agg(F.min(key).alias("k")).orderBy("k").collect()]
+    return [lambda f=f: spark.read.parquet(f).coalesce(1).write.mode("append").parquet(inbox) for f in files], inbox
+
+
+@op("SELECT date_trunc('day', ts)::TIMESTAMP AS start, count(*) AS n FROM events GROUP BY 1 HAVING date_trunc('day', min(ts)) + INTERVAL 1 DAY <= (SELECT max(ts) FROM events) - INTERVAL 1 DAY")
+def st_watermark_late(spark, d):
+    """Daily counts that the watermark (one day) has closed, on files in the order of event time. The first file comes once
+    more at the end: all its days are closed by then, so the late rows count nowhere."""
+    puts, inbox = _in_turn(spark, d, "late", "ts")
+    out, mark = _shared(spark, "late_out"), _shared(spark, "late_mark")
+    for put in [*puts, puts[0]]:
+        put()
+        days = streaming.timed(streaming.file_stream(spark, inbox, _EVENTS)).withWatermark("at", "1 day").groupBy(F.window("at", "1 day")).agg(F.count(F.lit(1)).alias("n"))
+        days.select(F.col("window.start").cast("timestamp_ntz").alias("start"), "n").writeStream.format("parquet").option("path", out).option("checkpointLocation", mark).outputMode("append").trigger(availableNow=True).start().awaitTermination()
+    return spark.read.schema("start timestamp_ntz, n bigint").parquet(out)
+
+
+@op("SELECT a.event_id AS event_id, b.event_id AS other_id FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_type = 'error' AND b.event_type <> 'error' AND b.ts BETWEEN a.ts - INTERVAL 2 HOUR AND a.ts + INTERVAL 2 HOUR")
+def st_stream_join(spark, d):
+    """Two streams by user within two hours; watermarks bound what either side keeps."""
+    side = lambda name: streaming.timed(_stream(spark, d, name)).withWatermark("at", "60 days")
+    a = side("left").where("event_type = 'error'").select("event_id", F.col("user_id").alias("u"), F.col("at").alias("t"))
+    b = side("right").where("event_type <> 'error'").select(F.col("event_id").alias("other_id"), "user_id", "at")
+    met = a.join(b, F.expr("u = user_id AND at BETWEEN t - INTERVAL 2 HOURS AND t + INTERVAL 2 HOURS"))
+    return streaming.drain(met.select("event_id", "other_id"), _name("join"))
+
+
 @op(f"SELECT 'U' || user_id AS s, 'K' || json_extract_string(props, '$.k') AS o, max({TICK}) + 10 AS expires FROM events GROUP BY 1, 2")
 def st_latest_tag(spark, d):
     """Keyed state per triple; the last row of each key is its tag."""
-    s = _stream(spark, d, "tags").select(F.concat(F.lit("U"), "user_id").alias("s"), F.concat(F.lit("K"), F.get_json_object("props", "$.k")).alias("o"), tick_of("ts").alias("tick"))
+    e = streaming.timed(_stream(spark, d, "tags")).withWatermark("at", "60 days")
+    s = e.select("at", F.concat(F.lit("U"), "user_id").alias("s"), F.concat(F.lit("K"), F.get_json_object("props", "$.k")).alias("o"), tick_of("ts").alias("tick"))
     got = streaming.drain(streaming.latest_tags(s, 10), _name("tags"), "update")
     return got.groupBy("s", "o").agg(F.max("expires").alias("expires"))
 
@@ -591,6 +643,20 @@ def st_maintain(spark, d):
     return streaming.StreamingMaintainer(transitive("isIn"), empty, 10).drain(s, _shared(spark, "progress"))
 
 
+@op(f"SELECT s, 'isIn' AS p, o, max(tick) + 10 AS expires FROM (SELECT 'U' || user_id AS s, 'K' || json_extract_string(props, '$.k') AS o, {TICK} AS tick FROM events) WHERE tick + 10 >= (SELECT max({TICK}) FROM events) GROUP BY s, o")
+def st_recover(spark, d):
+    """Maintenance that is broken off after the first file; another maintainer goes on from the folder and the stream's checkpoint."""
+    puts, inbox = _in_turn(spark, d, "recover", "event_id")
+    folder, mark = _shared(spark, "recover_state"), _shared(spark, "recover_mark")
+    empty, m = spark.createDataFrame([], "s string, p string, o string, expires bigint"), None
+    for put in puts:
+        put()
+        s = streaming.file_stream(spark, inbox, _EVENTS).select(F.concat(F.lit("U"), "user_id").alias("s"), F.lit("isIn").alias("p"), F.concat(F.lit("K"), F.get_json_object("props", "$.k")).alias("o"), tick_of("ts").alias("tick"))
+        m = streaming.StreamingMaintainer(transitive("isIn"), empty, 10, folder)
+        m.drain(s, mark)
+    return m.state
+
+
 # user functions
 
 

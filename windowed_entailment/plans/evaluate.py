@@ -3,7 +3,7 @@
 A derivation lives as long as its shortest-lived premise (min); a fact as long as its best derivation (max). Both make
 no new values, so tags only climb through the stated tags and the loop ends, on cycles too.
 
-One action per round: the new delta is checkpointed and counted by an Observation of the same job.
+Work follows the delta: what a round found is looked up in the state by a broadcast of its keys.
 """
 
 from __future__ import annotations
@@ -17,7 +17,7 @@ from pyspark.sql import functions as F
 from ..model import FACT, KEY, checkpoint
 from ..rules import Atom, Program, Rule
 
-BROADCAST_ROWS = 200_000
+BROADCAST_ROWS, PRODUCT_ROWS = 200_000, 10_000
 MAX_ROUNDS = 100
 
 
@@ -44,31 +44,55 @@ def bindings(source: DataFrame, a: Atom, tag: str) -> DataFrame:
     return source.select(*columns, F.col("expires").alias(tag))
 
 
-def body(rule: Rule, sources: list[DataFrame], combine: Callable[..., Column] = F.least, small: int | None = None) -> DataFrame:
-    """Head triples of a rule from one source per body atom; small: the atom whose source may be broadcast."""
-    order = list(range(len(rule.body)))
-    if small is not None:
-        order.remove(small)
-        order.insert(0, small)
-    got = None
-    for i in order:
-        part = bindings(sources[i], rule.body[i], f"_t{i}")
-        if got is None:
-            got, bound = part, set(rule.body[i].variables)
-            continue
-        shared = [v[1:] for v in dict.fromkeys(rule.body[i].variables) if v in bound]
-        got = got.join(part, shared) if shared else got.crossJoin(part)
-        bound |= set(rule.body[i].variables)
-    tags = [F.col(f"_t{i}") for i in range(len(order))]
+def meet(parts: list[tuple[list[str], DataFrame]], first: int = 0) -> DataFrame:
+    """Joins bindings (variables, rows), starting at `first`; the next part is always one that shares a variable with what
+    is bound. Only a body that falls apart needs a product, and then with a part of checked size."""
+    left = list(range(len(parts)))
+    left.remove(first)
+    bound, got = set(parts[first][0]), parts[first][1]
+    while left:
+        i = next((i for i in left if bound & set(parts[i][0])), None)
+        if i is None:
+            i = left[0]
+            if len(parts[i][1].take(PRODUCT_ROWS + 1)) > PRODUCT_ROWS:
+                raise ValueError(f"atoms share no variable, and a side of their product has more than {PRODUCT_ROWS} rows")
+            got = got.crossJoin(F.broadcast(parts[i][1]))
+        else:
+            got = got.join(parts[i][1], [v for v in dict.fromkeys(parts[i][0]) if v in bound])
+        left.remove(i)
+        bound |= set(parts[i][0])
+    return got
+
+
+def body(rule: Rule, sources: list[DataFrame], combine: Callable[..., Column] = F.least, small: int = 0, goal: DataFrame | None = None) -> DataFrame:
+    """Head triples of a rule from one source per body atom; small: the atom whose source may be broadcast. With `goal`
+    only heads among its triples are looked for, so its constants reach the body first."""
+    names = lambda a: [v[1:] for v in dict.fromkeys(a.variables)]
+    parts = [(names(a), bindings(s, a, f"_t{i}")) for i, (a, s) in enumerate(zip(rule.body, sources))]
+    if goal is not None:
+        small = len(parts)
+        parts.append((names(rule.head), bindings(goal, rule.head, "_g").drop("_g")))
+    got = meet(parts, small)
+    tags = [F.col(f"_t{i}") for i in range(len(rule.body))]
     tag = tags[0] if len(tags) == 1 else combine(*tags)
     term = lambda t: F.col(t[1:]) if t.startswith("?") else F.lit(t)
     return got.select(*(term(t).alias(n) for n, t in zip(KEY, rule.head.terms)), tag.alias("expires"))
 
 
-def raises(found: DataFrame, total: DataFrame) -> DataFrame:
-    """Rows of `found` that are new to `total` or live longer there."""
-    old = total.select(*KEY, F.col("expires").alias("_old"))
-    return found.join(old, KEY, "left").where(F.col("_old").isNull() | (F.col("expires") > F.col("_old"))).select(*FACT)
+def union(parts: list[DataFrame]) -> DataFrame:
+    return reduce(DataFrame.unionByName, parts)
+
+
+def fetched(copies: DataFrame, keys: DataFrame, n: int) -> DataFrame:
+    """The largest tag (`_old`) of the n triples of `keys` among copies. Few keys are broadcast, so copies are only scanned."""
+    wanted = keys.select(*KEY).distinct()
+    found = copies.join(F.broadcast(wanted) if n <= BROADCAST_ROWS else wanted, KEY, "left_semi")
+    return found.groupBy(*KEY).agg(F.max("expires").alias("_old"))
+
+
+def raises(found: DataFrame, copies: DataFrame, n: int) -> DataFrame:
+    """Rows of `found` (n of them) that are new to `copies` or live longer there."""
+    return found.join(fetched(copies, found, n), KEY, "left").where(F.col("_old").isNull() | (F.col("expires") > F.col("_old"))).select(*FACT)
 
 
 def counted(df: DataFrame) -> tuple[DataFrame, int]:
@@ -77,30 +101,65 @@ def counted(df: DataFrame) -> tuple[DataFrame, int]:
     return out, out.count()
 
 
-def seminaive(prog: Program, state: DataFrame, delta: DataFrame, combine=F.least, stats: dict | None = None) -> DataFrame:
-    """What `delta` adds to or raises in the closed `state`, itself included; one row per triple.
+def _positions(prog: Program, delta: DataFrame, total: DataFrame, combine) -> DataFrame:
+    """Each body position in turn reads the delta while the others read everything."""
+    return union([body(r, [delta if i == j else total for j in range(len(r.body))], combine, small=i) for r in prog.rules for i in range(len(r.body))])
+
 
-    Each body position in turn reads the delta while the others read state and what was raised so far. A delta below
-    BROADCAST_ROWS rows is broadcast; a larger one is joined by shuffle.
+def seminaive(prog: Program, state: DataFrame | None, delta: DataFrame, combine=F.least, stats: dict | None = None) -> DataFrame:
+    """What `delta` adds to or raises in the closed `state` (copies of triples, the largest tag counts), itself included; one
+    row per triple.
+
+    A delta of up to BROADCAST_ROWS rows is broadcast and the state is only scanned: not shuffled, grouped or written. A
+    larger one, or one that grows beyond, goes through `_bulk`.
     """
-    delta, n = counted(raises(latest(delta), state))
-    raised, rounds = delta, 0
+    stats = {} if stats is None else stats
+    delta, n = counted(latest(delta))
+    if state is None or n > BROADCAST_ROWS:
+        return _bulk(prog, state, delta, combine, stats)
+    if n:
+        delta, n = counted(raises(delta, state, n))
+    layers, rounds = [delta], 0
     while n:
         rounds += 1
         if rounds > MAX_ROUNDS:
             raise RuntimeError(f"no fixpoint after {MAX_ROUNDS} rounds")
-        total = state.unionByName(raised)
-        first = F.broadcast(delta) if n <= BROADCAST_ROWS else delta
-        derived = [body(r, [first if i == j else total for j in range(len(r.body))], combine, small=i) for r in prog.rules for i in range(len(r.body))]
-        found = latest(reduce(DataFrame.unionByName, derived))
-        delta, n = counted(raises(found, latest(total)))
-        if n:
-            raised = latest(raised.unionByName(delta))
-            if rounds % 4 == 0:
-                raised = checkpoint(raised)
-    if stats is not None:
-        stats["rounds"] = stats.get("rounds", 0) + rounds
-    return raised
+        total = union([state, *layers])
+        found, m = counted(latest(_positions(prog, F.broadcast(delta), total, combine)))
+        stats["derived"] = stats.get("derived", 0) + m
+        if not m:
+            break
+        if m > BROADCAST_ROWS:
+            stats["rounds"] = stats.get("rounds", 0) + rounds
+            return _bulk(prog, state, union([*layers, found]), combine, stats)
+        delta, n = counted(raises(found, total, m))
+        layers.append(delta)
+    stats["rounds"] = stats.get("rounds", 0) + rounds
+    return layers[0] if len(layers) == 1 else latest(union(layers))
+
+
+def _bulk(prog: Program, state: DataFrame | None, delta: DataFrame, combine, stats: dict) -> DataFrame:
+    """The same for many rows: one aggregate per round merges what was found into the whole and tells what it raised."""
+    start = lambda df, own: df.select(*FACT, F.lit(None).cast("long").alias("_was"), (F.col("expires") if own else F.lit(None).cast("long")).alias("_orig"))
+    merge = lambda df: df.groupBy(*KEY).agg(F.max("expires").alias("expires"), F.max("_was").alias("_was"), F.max("_orig").alias("_orig"))
+    raised = F.col("_was").isNull() | (F.col("expires") > F.col("_was"))
+    fresh = start(delta, False)
+    old = None if state is None else state.select(*FACT, F.col("expires").alias("_was"), F.col("expires").alias("_orig"))
+    total, n = counted(merge(fresh if old is None else old.unionByName(fresh)))
+    rounds = 0
+    while n:
+        delta = total.where(raised).select(*FACT)
+        n = delta.count()
+        if not n:
+            break
+        rounds += 1
+        if rounds > MAX_ROUNDS:
+            raise RuntimeError(f"no fixpoint after {MAX_ROUNDS} rounds")
+        found = _positions(prog, F.broadcast(delta) if n <= BROADCAST_ROWS else delta, total.select(*FACT), combine)
+        known = total.select(*FACT, F.col("expires").alias("_was"), "_orig")
+        total = checkpoint(merge(known.unionByName(start(latest(found), False))))
+    stats["rounds"] = stats.get("rounds", 0) + rounds
+    return total.where(F.col("_orig").isNull() | (F.col("expires") > F.col("_orig"))).select(*FACT)
 
 
 def closure(prog: Program, base: DataFrame, strategy: str = "seminaive", combine=F.least, stats: dict | None = None) -> DataFrame:
@@ -109,18 +168,17 @@ def closure(prog: Program, base: DataFrame, strategy: str = "seminaive", combine
     seminaive: each round joins what the last one found. naive: each round joins everything (also doubling the
     paths that a transitive rule sees). linear: the right atom of two-atom rules reads the base alone.
     """
-    base = latest(base)
     if strategy == "seminaive":
-        return seminaive(prog, base.limit(0), base, combine, stats)
-    base = checkpoint(base)
+        return seminaive(prog, None, base, combine, stats)
+    base = checkpoint(latest(base))
     total, rounds = base, 0
     while True:
         rounds += 1
         if rounds > MAX_ROUNDS:
             raise RuntimeError(f"no fixpoint after {MAX_ROUNDS} rounds")
         right = base if strategy == "linear" else total
-        derived = [body(r, [total, *[right] * (len(r.body) - 1)], combine) for r in prog.rules]
-        delta, n = counted(raises(latest(reduce(DataFrame.unionByName, derived)), total))
+        derived = latest(union([body(r, [total, *[right] * (len(r.body) - 1)], combine) for r in prog.rules]))
+        delta, n = counted(raises(derived, total, BROADCAST_ROWS + 1))
         if not n:
             break
         total = checkpoint(latest(total.unionByName(delta)))

@@ -17,7 +17,7 @@ from pyspark.sql import functions as F
 from ..model import FACT, FOREVER, KEY, StepMetric, StepResult, checkpoint, facts
 from ..rules import Program
 from ..windows import TimeWindow
-from .evaluate import BROADCAST_ROWS, body, closure, counted, drop_expired, latest, raises, seminaive
+from .evaluate import BROADCAST_ROWS, body, closure, counted, drop_expired, fetched, latest, raises, seminaive, union
 
 
 def classify(old: DataFrame, new: DataFrame, now: int) -> DataFrame:
@@ -37,11 +37,50 @@ def difference(old: DataFrame, new: DataFrame, now: int) -> DataFrame:
     return one(new, old, "added").unionByName(one(old, new, "removed"))
 
 
+class Layers:
+    """Tagged state as copies: a base with one row per triple and thin layers of what later steps raised. A triple's
+    tag is the largest of its copies, a copy is dead once its tag has passed. Every COMPACT steps the layers are merged."""
+
+    COMPACT = 8
+
+    def __init__(self, base: DataFrame):
+        self.parts, self.steps, self.floor = [base], 0, None
+
+    @property
+    def copies(self) -> DataFrame:
+        """What was live at the last step (dead copies are skipped by a filter on the tag)."""
+        every = union(self.parts)
+        return every if self.floor is None else every.where(F.col("expires") >= self.floor)
+
+    def state(self) -> DataFrame:
+        return self.copies if len(self.parts) == 1 else latest(self.copies)
+
+    def step(self, prog: Program, entering: DataFrame, now: int, stats: dict) -> DataFrame:
+        """One slide; returns the changes. The state is scanned with broadcasts of small sides: arrivals, what they raise, and what
+        lapses at `now`."""
+        before = self.copies
+        raised, n = counted(seminaive(prog, before.where(F.col("expires") >= now), drop_expired(facts(entering), now), stats=stats))
+        lapsed, m = counted(latest(before.where(F.col("expires") < now)))
+        live = fetched(before.where(F.col("expires") >= now), lapsed, m)
+        gone = lapsed.join(live, KEY, "left_anti").join(raised.select(*KEY), KEY, "left_anti") if m else lapsed
+        met = raised.join(fetched(before, raised, n), KEY, "left")
+        came = F.struct(F.when(F.col("_old").isNull(), "added").otherwise("renewed").alias("change"), F.col("expires").alias("expires"))
+        went = F.struct(F.when(F.col("_old") < now, "expired").otherwise("superseded").alias("change"), F.col("_old").alias("expires"))
+        rows = met.select(*KEY, F.explode(F.array(came, went)).alias("r")).select(*KEY, "r.expires", "r.change").where("expires is not null")
+        changes = checkpoint(rows.unionByName(gone.select(*FACT, F.lit("expired").alias("change"))).select(*FACT, "change", F.lit(now).cast("long").alias("tick")))
+        self.parts.append(raised)
+        self.floor, self.steps = now, self.steps + 1
+        if self.steps % self.COMPACT == 0:
+            self.parts = [checkpoint(latest(self.copies))]
+        stats["raised"] = n
+        return changes
+
+
 def expiry_step(prog: Program, state: DataFrame, entering: DataFrame, now: int, stats: dict | None = None) -> tuple[DataFrame, DataFrame]:
-    live = drop_expired(state, now)
-    raised = seminaive(prog, live, drop_expired(facts(entering), now), stats=stats)
-    new = checkpoint(latest(live.unionByName(raised)))
-    return new, classify(state, new, now)
+    """One step on a state of one row per triple; the new state, and the changes."""
+    layers = Layers(state)
+    changes = layers.step(prog, entering, now, {} if stats is None else stats)
+    return layers.state(), changes
 
 
 def recompute_step(prog: Program, base: DataFrame, stats: dict | None = None) -> DataFrame:
@@ -67,10 +106,12 @@ def rederive_survivors(prog: Program, stored: DataFrame, marked: DataFrame, stat
     back, n = counted(facts(marked.join(stated.select(*KEY), KEY, "left_semi").distinct()))
     first = True
     delta = back
+    lost, size = counted(facts(marked))  # the heads that are looked for come first in every body
+    small = F.broadcast(lost) if size <= BROADCAST_ROWS else lost
     while n or first:
         now = base.unionByName(back)
         if first:  # bodies wholly in the surviving state
-            found = reduce(DataFrame.unionByName, (body(r, [now] * len(r.body)) for r in prog.rules))
+            found = reduce(DataFrame.unionByName, (body(r, [now] * len(r.body), goal=small) for r in prog.rules))
         else:
             found = reduce(DataFrame.unionByName, (body(r, [delta if i == j else now for j in range(len(r.body))], small=i) for r in prog.rules for i in range(len(r.body))))
         first = False
@@ -111,49 +152,64 @@ class Maintainer:
         self.method, self.prog, self.window, self.store = method, prog, window, store
         self.stream = stream.select(*KEY, "tick")
         self.background = checkpoint(latest(facts(background)))
-        self.state: DataFrame | None = None
         self.now: int | None = None
+        self._kept: DataFrame | Layers | None = None
+
+    @property
+    def state(self) -> DataFrame | None:
+        return self._kept.state() if isinstance(self._kept, Layers) else self._kept
 
     def _stated(self, now: int) -> DataFrame:
         return latest(self.window.content(self.stream, now).select(*FACT).unionByName(self.background))
 
-    def start(self) -> DataFrame:
+    def _closed_background(self) -> DataFrame:
+        return closure(self.prog, self.background)
+
+    def start(self) -> None:
         """The closure of the background, with tags that never pass."""
-        if self.state is None:
-            self.state = closure(self.prog, self.background)
-        return self.state
+        if self._kept is None:
+            closed = self._closed_background()
+            self._kept = Layers(closed) if self.method == "expiry" else closed
+
+    def recomputed(self, now: int) -> DataFrame:
+        """The closure of what is stated at `now`, from nothing."""
+        return recompute_step(self.prog, self._stated(now))
 
     def advance(self, now: int) -> StepResult:
-        began = time.time()
-        old, before, stats = self.start(), self.now, {}
+        before, stats = self.now, {}
         if before is not None and now <= before:
             raise ValueError(f"tick {now} is not after {before}")
+        self.start()
+        began = time.time()
         since = now - self.window.reach - 1 if before is None else before
         entering = self.window.entering(self.stream, now, since)
+        old = self.state
         if self.method == "expiry":
-            new, changes = expiry_step(self.prog, old, entering, now, stats)
+            changes = self._kept.step(self.prog, entering, now, stats)
         elif self.method == "recompute":
-            new = recompute_step(self.prog, self._stated(now), stats)
-            changes = difference(old, new, now)
+            self._kept = recompute_step(self.prog, self._stated(now), stats)
+            changes = checkpoint(difference(old, self._kept, now))
         elif self.method == "allcopies":
-            new = allcopies_step(self.prog, old, entering, now)
-            changes = classify(latest(old), latest(new), now)
+            self._kept = allcopies_step(self.prog, old, entering, now)
+            changes = checkpoint(classify(latest(old), latest(self._kept), now))
         else:
             prior = self.background if before is None else self._stated(before)
             current = self._stated(now)
             leaving = prior.join(current.select(*KEY), KEY, "left_anti")
             still = prior.join(current.select(*KEY), KEY, "left_semi")
-            new = facts(rederive_step(self.prog, old, current.join(prior.select(*KEY), KEY, "left_anti"), leaving, still, stats))
-            changes = difference(old, new, now)
-        self.state, self.now = new, now
-        changes = checkpoint(changes)
+            self._kept = facts(rederive_step(self.prog, old, current.join(prior.select(*KEY), KEY, "left_anti"), leaving, still, stats))
+            changes = checkpoint(difference(old, self._kept, now))
+        self.now = now
+        millis = int(1000 * (time.time() - began))
+        new = self.state
         if self.store is not None:
             self.store.apply(new, changes, now)
-        return StepResult(new, changes, StepMetric(self.method, now, rounds=stats.get("rounds", 0), over_deleted=stats.get("over_deleted", 0), rederived=stats.get("rederived", 0), millis=int(1000 * (time.time() - began))))
+        metric = StepMetric(self.method, now, stats.get("rounds", 0), stats.get("raised", 0), stats.get("over_deleted", 0), stats.get("rederived", 0), millis, stats)
+        return StepResult(new, changes, metric)
 
     def run(self, ticks) -> DataFrame:
         """Changes of all ticks."""
         return reduce(DataFrame.unionByName, [self.advance(t).changes for t in ticks])
 
 
-__all__ = ["FOREVER", "Maintainer", "allcopies_step", "classify", "difference", "expiry_step", "overdelete", "raises", "recompute_step", "rederive_step", "rederive_survivors"]
+__all__ = ["FOREVER", "Layers", "Maintainer", "allcopies_step", "classify", "difference", "expiry_step", "overdelete", "raises", "recompute_step", "rederive_step", "rederive_survivors"]

@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from ..model import FACT, FOREVER, KEY, checkpoint, facts
 from ..rules import Atom, Program
-from .evaluate import bindings, closure, counted, latest, seminaive
+from .evaluate import bindings, closure, counted, latest, meet, seminaive
 
 BORN = -FOREVER
 
@@ -83,7 +83,7 @@ def replay(prog: Program, stream: DataFrame, background: DataFrame, reach: int)
     delta = total
     n = total.count()
     while n:
-        found = [_meet(r, [delta if i == j else total for j in range(len(r.body))]) for r in prog.rules for i in range(len(r.body))]
+        found = [_meet(r, [delta if i == j else total for j in range(len(r.body))], i) for r in prog.rules for i in range(len(r.body))]
         merged = _maximal(total.unionByName(reduce(DataFrame.unionByName, found)))
         merged = checkpoint(merged)
         delta, n = counted(merged.join(total, cols, "left_anti"))
@@ -91,15 +91,9 @@ def replay(prog: Program, stream: DataFrame, background: DataFrame, reach: int)
     return total
 
 
-def _meet(rule, sources: list[DataFrame]) -> DataFrame:
-    got = None
-    for i, (a, source) in enumerate(zip(rule.body, sources)):
-        part = bindings(source.select(*KEY, F.struct("from_tick", "to_tick").alias("expires")), a, f"_i{i}")
-        if got is None:
-            got, bound = part, set(a.variables)
-        else:
-            got = got.join(part, [v[1:] for v in dict.fromkeys(a.variables) if v in bound])
-            bound |= set(a.variables)
+def _meet(rule, sources: list[DataFrame], first: int) -> DataFrame:
+    names = lambda a: [v[1:] for v in dict.fromkeys(a.variables)]
+    got = meet([(names(a), bindings(s.select(*KEY, F.struct("from_tick", "to_tick").alias("expires")), a, f"_i{i}")) for i, (a, s) in enumerate(zip(rule.body, sources))], first)
     n = len(rule.body)
     lo = F.greatest(*(F.col(f"_i{i}.from_tick") for i in range(n))) if n > 1 else F.col("_i0.from_tick")
     hi = F.least(*(F.col(f"_i{i}.to_tick") for i in range(n))) if n > 1 else F.col("_i0.to_tick")

@@ -2,13 +2,17 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupStateTimeout
 
 from ..model import KEY
-from ..plans.maintain import expiry_step
+from ..plans.maintain import Layers
+
+ORIGIN_MS = 1_704_067_200_000  # 2024-01-01 00:00 UTC
 
 
 def file_stream(spark: SparkSession, path: str, schema, files: int = 1) -> DataFrame:
@@ -51,39 +55,77 @@ def dedup(df: DataFrame, keys: list[str], late: str) -> DataFrame:
 
 
 def latest_tags(stream: DataFrame, reach: int) -> DataFrame:
-    """Per triple the largest tag so far, kept in keyed state that is removed when the tag passes (tick = hour)."""
+    """Per triple the largest tag so far. The stream carries its event time as `at` with a watermark; keyed state times out, and is
+    removed, when the watermark passes the hour of the tag (tick = hours since 2024-01-01 00:00 UTC)."""
 
     def step(key, batches, state):
-        best = state.get[0] if state.exists else -1
         if state.hasTimedOut:
             state.remove()
             return
+        best = state.get[0] if state.exists else -1
         for pdf in batches:
             best = max(best, int(pdf["tick"].max()) + reach)
         state.update((best,))
+        ends = ORIGIN_MS + (best + 1) * 3_600_000
+        state.setTimeoutTimestamp(max(ends, state.getCurrentWatermarkMs() + 1))
         yield pd.DataFrame({"s": [key[0]], "o": [key[1]], "expires": [best]})
 
-    return stream.groupBy("s", "o").applyInPandasWithState(step, "s string, o string, expires bigint", "expires bigint", "update", GroupStateTimeout.NoTimeout)
+    return stream.groupBy("s", "o").applyInPandasWithState(step, "s string, o string, expires bigint", "expires bigint", "update", GroupStateTimeout.EventTimeTimeout)
 
 
 class StreamingMaintainer:
-    """foreachBatch: ticks of a batch in order through `expiry_step`; a batch id seen before changes nothing."""
+    """foreachBatch: a batch slides the window to its latest tick in one step, or, with `every_tick`, through its ticks in order,
+    so that changes in between are told too; the state is the same. A batch id seen before changes nothing.
+
+    With a folder, every batch leaves its state and changes there under its id, the id's marker last; a new maintainer on the same
+    folder goes on after the last marker, and a batch that was cut off is written again.
+    """
 
-    def __init__(self, prog, state: DataFrame, reach: int):
-        self.prog, self.state, self.reach, self.done, self.now = prog, state, reach, -1, None
-        self.dead = 0
+    def __init__(self, prog, state: DataFrame, reach: int, folder: str | None = None, every_tick: bool = False):
+        self.prog, self.reach, self.folder, self.every_tick = prog, reach, folder, every_tick
+        self.layers, self.done, self.now, self.dead = Layers(state), -1, None, 0
         self.changes: list[DataFrame] = []
+        if folder is not None:
+            self._resume(state.sparkSession)
+
+    @property
+    def state(self) -> DataFrame:
+        return self.layers.state()
+
+    def _resume(self, spark: SparkSession) -> None:
+        fs = spark._jvm.org.apache.hadoop.fs
+        home = fs.Path(self.folder)
+        files = home.getFileSystem(spark._jsc.hadoopConfiguration())
+        if not files.exists(fs.Path(f"{self.folder}/done")):
+            return
+        last = spark.read.text(f"{self.folder}/done/*").selectExpr("max(struct(cast(split(value, ' ')[0] as bigint) as id, value))['value']").first()[0]
+        self.done, self.now, self.dead = (int(x) for x in last.split())
+        self.layers = Layers(spark.read.parquet(f"{self.folder}/state/{self.done}"))
+        self.layers.floor = self.now
 
     def __call__(self, batch: DataFrame, batch_id: int) -> None:
         if batch_id <= self.done:
             return
-        top = batch.agg(F.max("tick")).first()[0]
-        if top is not None:
-            self.now = top if self.now is None else max(self.now, top)
-            tagged = batch.select(*KEY, (F.col("tick") + self.reach).alias("expires"))
-            self.dead += tagged.where(F.col("expires") < self.now).count()
-            self.state, changes = expiry_step(self.prog, self.state, tagged, self.now)
-            self.changes.append(changes)
+        spark = batch.sparkSession
+        tagged = batch.select(*KEY, "tick", (F.col("tick") + self.reach).alias("expires")).persist()
+        tick = F.greatest("tick", F.lit(self.now)) if self.now is not None else F.col("tick")  # late arrivals belong to the present
+        ticks = sorted(r[0] for r in tagged.select((tick if self.every_tick else F.max(tick)).alias("t")).distinct().where("t is not null").collect())
+        made = []
+        for now in ticks:
+            arrived = tagged.where(tick == now) if self.every_tick else tagged
+            self.dead += arrived.where(F.col("expires") < now).count()
+            made.append(self.layers.step(self.prog, arrived.drop("tick"), now, {}))
+            self.now = now
+        tagged.unpersist()
+        if self.folder is not None and self.now is not None:
+            self.layers.state().write.mode("overwrite").parquet(f"{self.folder}/state/{batch_id}")
+            if made:
+                reduce(DataFrame.unionByName, made).write.mode("overwrite").parquet(f"{self.folder}/changes/batch={batch_id}")
+            spark.createDataFrame([(f"{batch_id} {self.now} {self.dead}",)], "value string").coalesce(1).write.mode("overwrite").text(f"{self.folder}/done/{batch_id}")
+            self.layers = Layers(spark.read.parquet(f"{self.folder}/state/{batch_id}"))
+            self.layers.floor = self.now
+        else:
+            self.changes += made
         self.done = batch_id
 
     def drain(self, stream: DataFrame, path: str) -> DataFrame:
