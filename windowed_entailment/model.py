@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import os
 import tempfile
+import uuid
 from dataclasses import dataclass, field
 
 from pyspark.sql import DataFrame
@@ -16,12 +17,23 @@ KEY = ["s", "p", "o"]
 FACT = [*KEY, "expires"]
 
 
-def checkpoint(df: DataFrame) -> DataFrame:
-    """Cut lineage in the shared folder of spark.checkpoint.dir; only a session without one gets a folder of its own."""
-    sc = df.sparkSession.sparkContext
-    if not sc.getConf().get("spark.checkpoint.dir") and not sc.getCheckpointDir():
+def shared_folder(spark) -> str:
+    """The folder of spark.checkpoint.dir; only a session without one gets a folder of its own."""
+    sc = spark.sparkContext
+    named = sc.getConf().get("spark.checkpoint.dir")
+    if named:
+        return named
+    if not sc.getCheckpointDir():
         sc.setCheckpointDir(tempfile.mkdtemp(prefix=f"checkpoint-{os.getpid()}-"))
-    return df.checkpoint()
+    return sc.getCheckpointDir()
+
+
+def checkpoint(df: DataFrame) -> DataFrame:
+    """Cut lineage: a Parquet table in the shared folder. Unlike an RDD checkpoint it is compressed, prunes columns, and does not
+    carry the constraints of the plan that made it into the next plan, where they multiply with every step."""
+    path = f"{shared_folder(df.sparkSession)}/facts/{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
 def facts(df: DataFrame, expires=FOREVER) -> DataFrame:

@@ -11,7 +11,7 @@ from __future__ import annotations
 from collections.abc import Callable
 from functools import reduce
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Observation
 from pyspark.sql import functions as F
 
 from ..model import FACT, KEY, checkpoint
@@ -95,10 +95,11 @@ def raises(found: DataFrame, copies: DataFrame, n: int) -> DataFrame:
     return found.join(fetched(copies, found, n), KEY, "left").where(F.col("_old").isNull() | (F.col("expires") > F.col("_old"))).select(*FACT)
 
 
-def counted(df: DataFrame) -> tuple[DataFrame, int]:
-    """Checkpoint, and the number of its rows."""
-    out = checkpoint(df)
-    return out, out.count()
+def counted(df: DataFrame, what: Column | None = None) -> tuple[DataFrame, int]:
+    """Checkpoint, and the number of its rows (or those where `what` holds), observed by the same job."""
+    seen = Observation()
+    out = checkpoint(df.observe(seen, F.count(F.lit(1) if what is None else F.when(what, 1)).alias("n")))
+    return out, seen.get["n"]
 
 
 def _positions(prog: Program, delta: DataFrame, total: DataFrame, combine) -> DataFrame:
@@ -110,32 +111,31 @@ def seminaive(prog: Program, state: DataFrame | None, delta: DataFrame, combine=
     """What `delta` adds to or raises in the closed `state` (copies of triples, the largest tag counts), itself included; one
     row per triple.
 
-    A delta of up to BROADCAST_ROWS rows is broadcast and the state is only scanned: not shuffled, grouped or written. A
-    larger one, or one that grows beyond, goes through `_bulk`.
+    A delta of up to BROADCAST_ROWS rows is broadcast and the state is only scanned: not shuffled, grouped or written. Rounds
+    look up what they found among the rows of this step; the state is asked once, at the end, so a round is one job.
+    Facts that the state holds with as late a tag are followed too, but no further than the delta reaches. A larger
+    delta, or one that grows beyond, goes through `_bulk`.
     """
     stats = {} if stats is None else stats
     delta, n = counted(latest(delta))
     if state is None or n > BROADCAST_ROWS:
         return _bulk(prog, state, delta, combine, stats)
-    if n:
-        delta, n = counted(raises(delta, state, n))
-    layers, rounds = [delta], 0
+    layers, rounds, size = [delta], 0, n
     while n:
         rounds += 1
         if rounds > MAX_ROUNDS:
             raise RuntimeError(f"no fixpoint after {MAX_ROUNDS} rounds")
-        total = union([state, *layers])
-        found, m = counted(latest(_positions(prog, F.broadcast(delta), total, combine)))
-        stats["derived"] = stats.get("derived", 0) + m
-        if not m:
-            break
-        if m > BROADCAST_ROWS:
-            stats["rounds"] = stats.get("rounds", 0) + rounds
-            return _bulk(prog, state, union([*layers, found]), combine, stats)
-        delta, n = counted(raises(found, total, m))
+        known = latest(union(layers)) if len(layers) > 1 else delta
+        found = latest(_positions(prog, F.broadcast(delta), state.unionByName(known), combine))
+        old = F.broadcast(known.select(*KEY, F.col("expires").alias("_old")))
+        delta, n = counted(found.join(old, KEY, "left").where(F.col("_old").isNull() | (F.col("expires") > F.col("_old"))).select(*FACT))
         layers.append(delta)
-    stats["rounds"] = stats.get("rounds", 0) + rounds
-    return layers[0] if len(layers) == 1 else latest(union(layers))
+        size += n
+        if size > BROADCAST_ROWS:
+            stats["rounds"] = stats.get("rounds", 0) + rounds
+            return _bulk(prog, state, union(layers), combine, stats)
+    stats["rounds"], stats["derived"] = stats.get("rounds", 0) + rounds, stats.get("derived", 0) + size
+    return raises(latest(union(layers)), state, size) if size else delta
 
 
 def _bulk(prog: Program, state: DataFrame | None, delta: DataFrame, combine, stats: dict) -> DataFrame:
@@ -145,19 +145,16 @@ def _bulk(prog: Program, state: DataFrame | None, delta: DataFrame, combine, sta
     raised = F.col("_was").isNull() | (F.col("expires") > F.col("_was"))
     fresh = start(delta, False)
     old = None if state is None else state.select(*FACT, F.col("expires").alias("_was"), F.col("expires").alias("_orig"))
-    total, n = counted(merge(fresh if old is None else old.unionByName(fresh)))
+    total, n = counted(merge(fresh if old is None else old.unionByName(fresh)), raised)
     rounds = 0
     while n:
         delta = total.where(raised).select(*FACT)
-        n = delta.count()
-        if not n:
-            break
         rounds += 1
         if rounds > MAX_ROUNDS:
             raise RuntimeError(f"no fixpoint after {MAX_ROUNDS} rounds")
         found = _positions(prog, F.broadcast(delta) if n <= BROADCAST_ROWS else delta, total.select(*FACT), combine)
         known = total.select(*FACT, F.col("expires").alias("_was"), "_orig")
-        total = checkpoint(merge(known.unionByName(start(latest(found), False))))
+        total, n = counted(merge(known.unionByName(start(latest(found), False))), raised)
     stats["rounds"] = stats.get("rounds", 0) + rounds
     return total.where(F.col("_orig").isNull() | (F.col("expires") > F.col("_orig"))).select(*FACT)
 

@@ -59,15 +59,19 @@ class Layers:
         """One slide; returns the changes. The state is scanned with broadcasts of small sides: arrivals, what they raise, and what
         lapses at `now`."""
         before = self.copies
-        raised, n = counted(seminaive(prog, before.where(F.col("expires") >= now), drop_expired(facts(entering), now), stats=stats))
+        new = seminaive(prog, before.where(F.col("expires") >= now), drop_expired(facts(entering), now), stats=stats)
+        few = stats.get("derived", 0) <= BROADCAST_ROWS
+        met, n = counted(new.join(fetched(before, new, 0 if few else BROADCAST_ROWS + 1), KEY, "left"))
+        raised = met.select(*FACT)
         lapsed, m = counted(latest(before.where(F.col("expires") < now)))
-        live = fetched(before.where(F.col("expires") >= now), lapsed, m)
-        gone = lapsed.join(live, KEY, "left_anti").join(raised.select(*KEY), KEY, "left_anti") if m else lapsed
-        met = raised.join(fetched(before, raised, n), KEY, "left")
         came = F.struct(F.when(F.col("_old").isNull(), "added").otherwise("renewed").alias("change"), F.col("expires").alias("expires"))
         went = F.struct(F.when(F.col("_old") < now, "expired").otherwise("superseded").alias("change"), F.col("_old").alias("expires"))
-        rows = met.select(*KEY, F.explode(F.array(came, went)).alias("r")).select(*KEY, "r.expires", "r.change").where("expires is not null")
-        changes = checkpoint(rows.unionByName(gone.select(*FACT, F.lit("expired").alias("change"))).select(*FACT, "change", F.lit(now).cast("long").alias("tick")))
+        changes = met.select(*KEY, F.explode(F.array(came, went)).alias("r")).select(*KEY, "r.expires", "r.change").where("expires is not null")
+        if m:
+            live = fetched(before.where(F.col("expires") >= now), lapsed, m)
+            gone = lapsed.join(live, KEY, "left_anti").join(raised.select(*KEY), KEY, "left_anti")
+            changes = changes.unionByName(gone.select(*FACT, F.lit("expired").alias("change")))
+        changes = checkpoint(changes.select(*FACT, "change", F.lit(now).cast("long").alias("tick")))
         self.parts.append(raised)
         self.floor, self.steps = now, self.steps + 1
         if self.steps % self.COMPACT == 0:
