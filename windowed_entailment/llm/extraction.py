@@ -29,7 +29,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import ship, table
+from .common import per_text, ship, table
 
 DEPTH = 6
 
@@ -137,14 +137,12 @@ def _decide(html: str | None) -> tuple[str | None, list[str]]:
 
 def parsed(pages: DataFrame) -> DataFrame:
     """page_id, url, host, text (null if undecided), open ARRAY<STRING>."""
-    ship(pages.sparkSession)
 
-    def run(batches):
-        for pdf in batches:
-            got = [_decide(h if isinstance(h, str) else "") for h in pdf["html"]]
-            yield pd.DataFrame({"page_id": pdf["page_id"].astype("Int64"), "url": pdf["url"], "text": [g[0] for g in got], "open": [g[1] for g in got]})
+    def run(texts):
+        got = [_decide(h) for h in texts]
+        return [[g[0] for g in got], [g[1] for g in got]]
 
-    rows = pages.select("page_id", "url", "html").mapInPandas(run, "page_id bigint, url string, text string, open array<string>")
+    rows = per_text(pages.select("page_id", "url", "html"), run, "text string, open array<string>", "html")
     host = F.regexp_extract(F.coalesce("url", F.lit("")), r"^(?:[a-zA-Z][a-zA-Z0-9+.-]*:)?//([^/?#]*)", 1)
     return rows.select("page_id", "url", host.alias("host"), "text", "open")
 
@@ -165,6 +163,8 @@ def extract(pages: DataFrame, depth: int = DEPTH) -> DataFrame:
     stream = F.xxhash64(F.array_join(F.split(F.array_join("open", " "), " "), " "))
     marked = undecided.withColumn("stream", stream).join(covered(undecided, depth), ["host", "stream"], "left")
 
+    ship(pages.sparkSession)
+
     def run(batches):
         for pdf in batches:
             out = []

@@ -16,10 +16,9 @@ import struct
 import zlib
 
 import numpy as np
-import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 
-from .common import ship, table
+from .common import per_text, table
 
 FRAME = 192
 RATE = 8000
@@ -180,32 +179,25 @@ def feature(samples: np.ndarray, n_packets: int) -> str:
 
 def media_columns(docs: DataFrame) -> DataFrame:
     """doc_id, n_bytes, media BINARY: the stored files."""
-    ship(docs.sparkSession)
 
-    def run(batches):
-        for pdf in batches:
-            texts = [t if isinstance(t, str) else "" for t in pdf["text"]]
-            yield pd.DataFrame({"doc_id": pdf["doc_id"], "n_bytes": [len(t.encode("utf-8", "surrogatepass")) for t in texts], "media": [mux(payload_of(t)) for t in texts]})
+    def run(texts):
+        return [[len(t.encode("utf-8", "surrogatepass")) for t in texts], [mux(payload_of(t)) for t in texts]]
 
-    return docs.select("doc_id", "text").mapInPandas(run, "doc_id bigint, n_bytes bigint, media binary")
+    return per_text(docs.select("doc_id", "text"), run, "n_bytes bigint, media binary")
 
 
 def describe(media: DataFrame) -> DataFrame:
     """What the stored files hold, read from their packets."""
 
-    def run(batches):
-        for pdf in batches:
-            rows = []
-            for data in pdf["media"]:
-                table_ = packets(data)
-                back = b"".join([data[a:b] for _, _, a, b, _ in table_])
-                rows.append((len(back), hashlib.sha256(back).hexdigest(), zlib.crc32(back[-16:]), len(data), hashlib.sha256(data).hexdigest(), feature(np.frombuffer(back, np.uint8), len(table_))))
-            out = pd.DataFrame(rows, columns=["payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature"])
-            out.insert(0, "n_bytes", pdf["n_bytes"].to_numpy())
-            out.insert(0, "doc_id", pdf["doc_id"].astype("Int64").to_numpy())
-            yield out
-
-    return media.mapInPandas(run, "doc_id bigint, n_bytes bigint, payload_bytes bigint, payload_sha256 string, tail_crc32 bigint, media_bytes bigint, media_sha256 string, feature string")
+    def run(files):
+        rows = []
+        for data in files:
+            table_ = packets(data)
+            back = b"".join([data[a:b] for _, _, a, b, _ in table_])
+            rows.append((len(back), hashlib.sha256(back).hexdigest(), zlib.crc32(back[-16:]), len(data), hashlib.sha256(data).hexdigest(), feature(np.frombuffer(back, np.uint8), len(table_))))
+        return [list(x) for x in zip(*rows)]
+
+    return per_text(media, run, "payload_bytes bigint, payload_sha256 string, tail_crc32 bigint, media_bytes bigint, media_sha256 string, feature string", "media")
 
 
 def op4_media_columns(spark: SparkSession, sf_dir: str) -> DataFrame:

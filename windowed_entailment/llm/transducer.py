@@ -29,11 +29,10 @@ import hashlib
 import struct
 from array import array
 
-import pandas as pd
 from windowed_entailment import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from .common import ship, table
+from .common import per_text, table
 
 MODEL = _tokenizer_assets.path("piece_bpe_32k.model")
 BLANK = "▁"
@@ -271,34 +270,26 @@ def transducer(path: str) -> Transducer:
 
 def encode_documents(docs: DataFrame, path: str = MODEL) -> DataFrame:
     """doc_id, ids ARRAY<INT>: the operator's own output."""
-    ship(docs.sparkSession)
 
-    def run(batches):
+    def run(texts):
         t = transducer(path)
-        for pdf in batches:
-            yield pd.DataFrame({"doc_id": pdf["doc_id"].astype("Int64"), "ids": [list(memoryview(t.encode(x if isinstance(x, str) else "")).cast("I")) for x in pdf["text"]]})
+        return [[list(memoryview(t.encode(x)).cast("I")) for x in texts]]
 
-    return docs.select("doc_id", "text").mapInPandas(run, "doc_id bigint, ids array<int>")
+    return per_text(docs.select("doc_id", "text"), run, "ids array<int>")
 
 
 def digests(docs: DataFrame, path: str = MODEL) -> DataFrame:
     """doc_id, n_ids, ids_sha256 (little-endian UINT32), decoded_chars, decoded_sha256, exact (decoding gives the text)."""
-    ship(docs.sparkSession)
 
-    def run(batches):
-        t = transducer(path)
-        for pdf in batches:
-            rows = []
-            for x in pdf["text"]:
-                x = x if isinstance(x, str) else ""
-                ids = t.encode(x)
-                back = t.decode(ids)
-                rows.append((len(ids) // 4, hashlib.sha256(ids).hexdigest(), len(back), hashlib.sha256(back.encode()).hexdigest(), back == x))
-            out = pd.DataFrame(rows, columns=["n_ids", "ids_sha256", "decoded_chars", "decoded_sha256", "exact"])
-            out.insert(0, "doc_id", pdf["doc_id"].astype("Int64").to_numpy())
-            yield out
-
-    return docs.select("doc_id", "text").mapInPandas(run, "doc_id bigint, n_ids bigint, ids_sha256 string, decoded_chars bigint, decoded_sha256 string, exact boolean")
+    def run(texts):
+        t, rows = transducer(path), []
+        for x in texts:
+            ids = t.encode(x)
+            back = t.decode(ids)
+            rows.append((len(ids) // 4, hashlib.sha256(ids).hexdigest(), len(back), hashlib.sha256(back.encode()).hexdigest(), back == x))
+        return [list(x) for x in zip(*rows)]
+
+    return per_text(docs.select("doc_id", "text"), run, "n_ids bigint, ids_sha256 string, decoded_chars bigint, decoded_sha256 string, exact boolean")
 
 
 def op5_sentencepiece_transducer(spark: SparkSession, sf_dir: str) -> DataFrame:
