@@ -259,3 +259,37 @@ def test_bounds_and_best_fit():
         assert np.bincount(bins, sizes).max() <= 100 and packing.lower_bound(sizes, 100) <= n
     assert packing.lower_bound(np.array([51] * 7), 100) == 7
     assert packing.lower_bound(np.array([34] * 9), 100) == 5
+
+
+BIG = 9007199254740993  # no DOUBLE holds it
+
+
+def test_ids_stay_exact_beside_nulls(spark):
+    docs = spark.createDataFrame([(BIG, "some words here"), (None, "other words"), (3, None)], "doc_id bigint, text string")
+    pages = spark.createDataFrame([(BIG, "u", "<article>a</article>"), (None, None, None)], "page_id bigint, url string, html string")
+    ids = lambda df: {r[0] for r in df.collect()}
+    model = quality.train([], [])
+    for df in (packing.pack_documents(docs), transducer.digests(docs), transducer.encode_documents(docs), matroska.describe(matroska.media_columns(docs)), neardup.near_duplicates(docs), fingerprints.fingerprint_documents(docs)):
+        assert ids(df) == {BIG, None, 3}
+    assert {r.row.doc_id for r in quality.scored(docs, model).collect()} == {BIG, None, 3}
+    assert ids(extraction.extract(pages)) == {BIG, None}
+
+
+def test_columns_with_clashing_names(spark, empty):
+    names = ["score", "row", "t", "cell", "depth", "deeper", "_h", "_row", "hash", "id"]
+    docs = spark.createDataFrame([(1, "a b c d e f g h", *names), (2, "a b c d e f g h", *names), (3, "", *names)], ", ".join(["doc_id bigint", "text string", *(f"{n} string" for n in names)]))
+    kept = quality.scored(docs, quality.train([], [])).where("score >= 0.3").select("row.*")
+    assert kept.columns == docs.columns and kept.count() == 3
+    one = neardup.keep_one_of_each(spark, docs, "")
+    assert one.columns == docs.columns and sorted(r.doc_id for r in one.collect()) == [1, 3]
+    shards = sharding.shard(docs).collect()
+    assert len(shards) == 3 and all(r.cell == "cell" and r.depth == "depth" for r in shards)
+    assert neardup.keep_one_of_each(spark, empty, "").count() == 0 and quality.scored(empty, quality.train([], [])).count() == 0
+
+
+def test_sample_of_labels_is_bounded_by_rows_and_characters(spark):
+    docs = spark.createDataFrame([(1, f"text {i}") for i in range(50)] + [(i, "x" * 100) for i in range(2, 40)], "doc_id bigint, text string")
+    labels = spark.createDataFrame([(i, i % 2) for i in range(1, 40)] * 2, "doc_id bigint, quality int")
+    got = quality.labelled(docs, labels, "quality", 10).collect()
+    assert len(got) == 10 == len({r.doc_id for r in got}) and all(zlib.crc32(str(r.doc_id).encode()) % 5 for r in got)
+    assert 1 <= len(quality.labelled(docs, labels, "quality", 10, 250).collect()) <= 3

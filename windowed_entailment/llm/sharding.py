@@ -20,7 +20,7 @@ import math
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import table
+from .common import row, table
 
 LIMIT_BYTES = 1 << 20
 BITS = 60
@@ -55,14 +55,15 @@ def shard(docs: DataFrame, limit: int = LIMIT_BYTES) -> DataFrame:
     """docs and shard_depth INT, shard_id STRING (the hash prefix in binary), shard_oversize BOOLEAN."""
     cells, deep = directory(docs, limit)
     few = cells.count() <= BROADCAST_ROWS
-    keyed = _hash(docs).withColumn("cell", F.shiftright("_h", BITS - deep))
+    own = docs.select(row(docs).alias("_row"), "doc_id", "text")  # names of further columns cannot meet ours
+    keyed = _hash(own).withColumn("cell", F.shiftright("_h", BITS - deep))
     placed = keyed.join(F.broadcast(cells) if few else cells, "cell")
     # cells above the limit even at `deep` bits: their documents alone are ordered and split on by running prefix sums
     fine = placed.where("depth is null").select("_h", F.coalesce(F.octet_length("text"), F.lit(0)).cast("long").alias("bytes")).groupBy(F.col("_h").alias("cell")).agg(F.sum("bytes").alias("bytes"))
     rest = _deeper(fine, deep, limit)
     out = placed.join(rest, "_h", "left").withColumn("shard_depth", F.coalesce("depth", "deeper", F.lit(BITS)))
     bits = F.lpad(F.conv(F.shiftright("_h", 0).cast("string"), 10, 2), BITS, "0")
-    return out.select(*docs.columns, "shard_depth", F.substring(bits, F.lit(1), F.col("shard_depth")).alias("shard_id"), (F.col("depth").isNull() & F.col("deeper").isNull()).alias("shard_oversize"))
+    return out.select("_row.*", "shard_depth", F.substring(bits, F.lit(1), F.col("shard_depth")).alias("shard_id"), (F.col("depth").isNull() & F.col("deeper").isNull()).alias("shard_oversize"))
 
 
 def _deeper(fine: DataFrame, deep: int, limit: int) -> DataFrame:
