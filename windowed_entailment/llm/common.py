@@ -81,6 +81,7 @@ class Scratch:
         df.write.parquet(path)
         out = self.spark.read.schema(df.schema).parquet(path)
         self.paths[path] = out
+        release(self.spark)  # the exchanges behind the table are not read again
         return out
 
     def drop(self, *stored: DataFrame) -> None:
