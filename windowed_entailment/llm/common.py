@@ -102,6 +102,7 @@ def release(spark: SparkSession) -> None:
 def give_back() -> None:
     """Return freed memory to the system: a worker or driver that lives on would keep the pages of its largest arrays."""
     gc.collect()
+    pa.default_memory_pool().release_unused()
     with contextlib.suppress(OSError, AttributeError):  # only glibc has it
         ctypes.CDLL(None).malloc_trim(0)
 
@@ -130,6 +131,7 @@ def per_text(df: DataFrame, fn: Callable[[list[str]], list], added: str, text: s
                 texts = [t or "" for t in column.slice(at, to - at).to_pylist()]
                 got = [x if isinstance(x, pa.Array) else pa.array(x, t) for x, t in zip(fn(texts), types)]
                 yield pa.RecordBatch.from_arrays([batch.column(batch.schema.get_field_index(n)).slice(at, to - at) for n in names] + got, names + new_names)
+        batch = column = texts = got = None
         give_back()
 
     return df.mapInArrow(run, StructType([*kept, *new.fields]))
