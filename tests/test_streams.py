@@ -15,7 +15,7 @@ def source(spark, tmp_path, files):
     return streaming.file_stream(spark, str(tmp_path / "in"), schema).withColumn("at", at)
 
 
-@pytest.mark.parametrize("name", ["st_file_source", "st_static_join", "st_session"])
+@pytest.mark.parametrize("name", ["st_file_source", "st_static_join", "st_session", "st_rate_source"])
 def test_drained_rows_are_in_files_and_equal_sql(spark, name):
     import duckdb
 
