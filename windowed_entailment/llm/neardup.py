@@ -119,10 +119,16 @@ def _heavy(stored: DataFrame, limit: int, *by: list[str]) -> list[DataFrame | No
     return [None] * len(by) if stored.count() <= limit else [heavy_keys(stored, b) for b in by]
 
 
+def _only(rows: DataFrame, wanted: DataFrame) -> DataFrame:
+    """The rows of wanted reps (rep, may repeat). Few are broadcast, so sketches and sets that are not asked for stay out of exchanges."""
+    wanted = checkpoint(wanted.distinct())
+    return rows.join(F.broadcast(wanted) if wanted.count() <= BROADCAST_ROWS else wanted, "rep", "left_semi")
+
+
 def _links(pairs: DataFrame, texts: _Texts, percent: int) -> DataFrame:
     """(u, v) of the candidate pairs (a, b) that pass the estimate and the exact test; stored."""
     scratch = texts.scratch
-    some = scratch.store(texts.reps.select("rep", "sketch").join(pairs.select(F.col("a").alias("rep")).union(pairs.select("b")).distinct(), "rep", "left_semi"))
+    some = scratch.store(_only(texts.reps.select("rep", "sketch"), pairs.select(F.col("a").alias("rep")).union(pairs.select("b"))))
     named = lambda df, x, c: df.select(F.col("rep").alias(x), F.col(c).alias(f"{c}_{x}"))
     hot_a, hot_b = _heavy(pairs, WIDE, ["a"], ["b"])
     both = attach(attach(pairs, ["a"], "b", named(some, "a", "sketch"), hot_a), ["b"], "a", named(some, "b", "sketch"), hot_b)
@@ -132,7 +138,8 @@ def _links(pairs: DataFrame, texts: _Texts, percent: int) -> DataFrame:
     scratch.drop(some)
     full = texts.sets(near.select(F.col("a").alias("rep")).union(near.select("b")).distinct())
     hot_a, hot_b = _heavy(near, WIDE, ["a"], ["b"])
-    tested = attach(attach(near, ["a"], "b", named(full, "a", "full"), hot_a), ["b"], "a", named(full, "b", "full"), hot_b)
+    side = lambda x: named(_only(full, near.select(F.col(x).alias("rep"))), x, "full")
+    tested = attach(attach(near, ["a"], "b", side("a"), hot_a), ["b"], "a", side("b"), hot_b)
     tested = tested.withColumn("i", F.size(F.array_intersect("full_a", "full_b")))
     out = scratch.store(tested.where(F.col("i") * 100 >= percent * (F.size("full_a") + F.size("full_b") - F.col("i"))).select(F.col("a").alias("u"), F.col("b").alias("v")))
     scratch.drop(near)
