@@ -36,6 +36,25 @@ def test_drain_keeps_every_update_and_the_last_complete_batch(spark, tmp_path):
     assert sorted(map(tuple, streaming.drain(n, "update").collect())) == [("a", 1), ("a", 2), ("b", 1)]
 
 
+def test_complete_batches_before_the_last_are_not_written(spark, tmp_path, monkeypatch):
+    from pyspark.sql.readwriter import DataFrameWriter
+
+    written, put = [], DataFrameWriter.parquet
+    monkeypatch.setattr(DataFrameWriter, "parquet", lambda self, path, *a, **b: (written.append(path), put(self, path, *a, **b))[1])
+    s = source(spark, tmp_path, [[("a", "x", 1)], [("a", "x", 3)], [("b", "x", 2)]])
+    n, began = s.groupBy("s").agg(F.count(F.lit(1)).alias("n")), len(written)
+    assert sorted(map(tuple, streaming.drain(n, "complete", 3).collect())) == [("a", 2), ("b", 1)]
+    assert [p[-7:] for p in written[began:]] == ["batch=2"]
+    with pytest.raises(ValueError):
+        streaming.drain(n, "complete", 4)
+
+
+def test_a_stream_meets_a_table_without_a_broadcast(spark):
+    e, c = spark.range(9).withColumnRenamed("id", "k"), spark.range(5).selectExpr("id AS k", "id AS v")
+    got = streaming.looked_up(e, c, "k")
+    assert "Broadcast" not in got._jdf.queryExecution().executedPlan().toString() and got.count() == 5
+
+
 def test_tags_of_many_triples_share_a_call_and_lapse(spark, tmp_path, monkeypatch):
     """One group for all triples, nulls among the keys; a tag that the watermark has passed no longer counts (b), later rows are dropped (a)."""
     s = source(spark, tmp_path, [[("a", "x", 5), ("a", "x", 2), (None, "x", 1), ("b", "y", 3)], [("a", "x", 4), ("c", "z", 90)], [("b", "y", 1), ("c", "z", 80)], [("a", "x", 1)]])
